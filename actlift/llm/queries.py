@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, pii, secrets
+from . import bpe, decontaminate, langid, neardup, pii, quality, secrets, topk, toxicity, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,18 +17,88 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(table(spark, sf_dir, "documents"))
 
 
+def op2_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.digest(table(spark, sf_dir, "documents"))
+
+
 def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(table(spark, sf_dir, "documents"))
 
 
+def op4_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classes(table(spark, sf_dir, "documents"))
+
+
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.digest(table(spark, sf_dir, "pages"))
+
+
+def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op8_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.digest(table(spark, sf_dir, "embeddings"))
+
+
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest(table(spark, sf_dir, "documents"))
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pii": op1_pii,
+    "op2_langid": op2_langid,
     "op3_secrets": op3_secrets,
+    "op4_near_duplicates": op4_near_duplicates,
+    "op5_warc": op5_warc,
+    "op6_decontamination": op6_decontamination,
+    "op7_toxicity": op7_toxicity,
+    "op8_topk": op8_topk,
     "op9_bpe": op9_bpe,
+    "op10_quality": op10_quality,
 }
 
-ORACLES: dict[str, str] = {}
+#: DuckDB twins where SQL can express the whole result. The other queries are tested against brute force,
+#: round trips or held-out accuracy in tests/llm.
+ORACLES: dict[str, str] = {
+    "op8_topk": """
+        WITH v AS (
+            SELECT vec_id, list_transform(embedding, x -> CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS x
+            FROM embeddings
+            WHERE embedding IS NOT NULL AND vec_id IS NOT NULL AND len(embedding) > 0
+              AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0),
+        s AS (
+            SELECT q.vec_id AS query_id, c.vec_id,
+                   CAST(list_sum(list_transform(range(1, len(q.x) + 1), i -> q.x[i] * c.x[i])) AS BIGINT) AS score
+            FROM v AS q JOIN v AS c ON c.vec_id <> q.vec_id
+            WHERE q.vec_id % 50 = 0),
+        r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS n FROM s)
+        SELECT query_id, CAST(n AS INTEGER) AS rank, vec_id, score FROM r WHERE n <= 5
+    """,
+    "op4_near_duplicates": r"""
+        WITH RECURSIVE w AS (
+            SELECT doc_id, list_filter(string_split_regex(
+                translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), x -> x <> '') AS t
+            FROM documents),
+        g AS (
+            SELECT doc_id, list_distinct(CASE WHEN len(t) = 0 OR t IS NULL THEN [] WHEN len(t) < 5 THEN [array_to_string(t, ' ')]
+                ELSE list_transform(range(1, len(t) - 3), i -> array_to_string(t[i:i + 4], ' ')) END) AS s
+            FROM w),
+        n AS (SELECT doc_id, len(s) AS n FROM g),
+        e AS (SELECT doc_id, unnest(s) AS h FROM g),
+        c AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM e AS a JOIN e AS b ON a.h = b.h AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+        l AS (SELECT c.a, c.b FROM c JOIN n AS x ON x.doc_id = c.a JOIN n AS y ON y.doc_id = c.b WHERE 100 * c.k >= 75 * (x.n + y.n - c.k)),
+        r(node, seen) AS (
+            SELECT doc_id, doc_id FROM n UNION SELECT r.node, l.b FROM r JOIN l ON l.a = r.seen)
+        SELECT n.doc_id, CAST(n.n AS BIGINT) AS n_shingles, min(r.seen) AS component_id, n.doc_id = min(r.seen) AS kept
+        FROM n JOIN r ON r.node = n.doc_id GROUP BY n.doc_id, n.n
+    """,
+}

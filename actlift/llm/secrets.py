@@ -53,21 +53,53 @@ def _hashes(spans: Column) -> Column:
     return F.transform(spans, lambda x: F.unhex(F.md5(F.concat_ws(":", x["kind"], x["value"]).cast("binary"))))
 
 
-def scan(docs: DataFrame, key: list[str], owner: str = "source") -> DataFrame:
-    """``key`` columns plus secrets, hashes, n_live, n_example: one row per input row, judged over the whole table.
+def _judged(found: DataFrame) -> DataFrame:
+    """rid, n_live, n_example, max_owners, live (hashes of the live candidates) for the rows that have candidates.
 
-    The text is read once: candidates are written, in the shared folder, with a row number that keeps
-    repeated ids apart. The join back on the hash may be skewed; it feeds a sum by row, so AQE may split it.
+    The join back on the hash may be skewed; it feeds a sum by row, so AQE may split it.
     """
-    slim = docs.select(*key, F.col(owner).alias("owner"), F.col("text"))
-    found = find_secrets(slim).drop("text").withColumn("hashes", _hashes(F.col("secrets"))).withColumn("suspect", F.transform("secrets", lambda x: ~x["value"].rlike(PLACEHOLDER)))
-    found = materialise(found.withColumn("rid", F.monotonically_increasing_id()), "secrets")
     each = found.where(F.size("hashes") > 0).select("rid", F.coalesce("owner", F.lit("")).alias("owner"), F.explode(F.arrays_zip("hashes", "suspect")).alias("c")).select("rid", "owner", F.col("c.hashes").alias("hash"), F.col("c.suspect").alias("suspect"))
     judged = each.select("rid", "hash", "suspect").join(ownership(each), "hash")
     live = (F.col("owners") < EXAMPLE_OWNERS) & F.col("suspect")
-    per_row = judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"))
+    return judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"), F.collect_set(F.when(live, F.col("hash"))).alias("live"))
+
+
+def _found(docs: DataFrame, owner: str) -> DataFrame:
+    """The table with secrets, their hashes, whether each looks real, and a row number that keeps repeated ids apart."""
+    found = find_secrets(docs.withColumn("owner", F.col(owner)))
+    return found.withColumn("hashes", _hashes(F.col("secrets"))).withColumn("suspect", F.transform("secrets", lambda x: ~x["value"].rlike(PLACEHOLDER))).withColumn("rid", F.monotonically_increasing_id())
+
+
+def scan(docs: DataFrame, key: list[str], owner: str = "source") -> DataFrame:
+    """``key`` columns plus secrets, n_live, n_example, max_owners: one row per input row, judged over the whole
+    table. The text is read once; candidates are written in the shared folder."""
+    found = materialise(_found(docs.select(*key, *{owner, "text"} - set(key)), owner).select(*key, "owner", "secrets", "hashes", "suspect", "rid"), "secrets")
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-    return found.join(per_row, "rid", "left").select(*key, "secrets", zero("n_live"), zero("n_example"), zero("max_owners"))
+    return found.join(_judged(found), "rid", "left").select(*key, "secrets", zero("n_live"), zero("n_example"), zero("max_owners"))
+
+
+def redact_live(docs: DataFrame, owner: str = "source") -> DataFrame:
+    """The same rows and columns, live-looking credentials replaced by their kind in angle brackets, n_chars renewed.
+
+    Rows without a candidate pass through without a join."""
+    names = docs.columns
+    found = materialise(_found(docs.select(*[F.col(c).alias(f"d_{c}") for c in names], "text", F.col(owner).alias("owner_")), "owner_"), "secrets")
+    plain = found.where(F.size("secrets") == 0).select(*[F.col(f"d_{c}").alias(c) for c in names])
+    held = found.where(F.size("secrets") > 0).join(_judged(found), "rid", "left")
+    marked = F.filter(F.arrays_zip("secrets", "hashes"), lambda x: F.array_contains("live", x["hashes"]))
+
+    def cut(acc: Column, x: Column) -> Column:
+        s, e, kind = x["secrets"]["s"], x["secrets"]["e"], x["secrets"]["kind"]
+        before = F.substring(F.col("text"), acc["at"] + 1, F.greatest(s - acc["at"], F.lit(0)))
+        longer = F.struct(e.alias("at"), F.concat(acc["parts"], F.array(before, F.concat(F.lit("<"), kind, F.lit(">")))).alias("parts"))
+        return F.when(e <= acc["at"], acc).otherwise(longer)
+
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("parts"))
+    clean = F.aggregate(marked, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(F.col("text"), acc["at"] + 1, F.length("text"))))
+    fresh = held.withColumn("clean", F.when(F.col("n_live") > 0, clean).otherwise(F.col("text")))
+    swap = {"text": F.col("clean"), "n_chars": F.length("clean").cast("long")}
+    changed = fresh.select(*[swap.get(c, F.col(f"d_{c}")).alias(c) for c in names])
+    return plain.unionByName(changed)
 
 
 def span_text(spans: Column) -> Column:
