@@ -71,13 +71,13 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLES: dict[str, str] = {
     "op8_topk": """
         WITH v AS (
-            SELECT vec_id, list_transform(embedding, x -> CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS x
+            SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS x
             FROM embeddings
             WHERE embedding IS NOT NULL AND vec_id IS NOT NULL AND len(embedding) > 0
-              AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0),
+              AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
         s AS (
             SELECT q.vec_id AS query_id, c.vec_id,
-                   CAST(list_sum(list_transform(range(1, len(q.x) + 1), i -> q.x[i] * c.x[i])) AS BIGINT) AS score
+                   CAST(list_sum(list_transform(range(1, len(q.x) + 1), lambda i: q.x[i] * c.x[i])) AS BIGINT) AS score
             FROM v AS q JOIN v AS c ON c.vec_id <> q.vec_id
             WHERE q.vec_id % 50 = 0),
         r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS n FROM s)
@@ -86,11 +86,11 @@ ORACLES: dict[str, str] = {
     "op4_near_duplicates": r"""
         WITH RECURSIVE w AS (
             SELECT doc_id, list_filter(string_split_regex(
-                translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), x -> x <> '') AS t
+                translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), lambda x: x <> '') AS t
             FROM documents),
         g AS (
             SELECT doc_id, list_distinct(CASE WHEN len(t) = 0 OR t IS NULL THEN [] WHEN len(t) < 5 THEN [array_to_string(t, ' ')]
-                ELSE list_transform(range(1, len(t) - 3), i -> array_to_string(t[i:i + 4], ' ')) END) AS s
+                ELSE list_transform(range(1, len(t) - 3), lambda i: array_to_string(t[i:i + 4], ' ')) END) AS s
             FROM w),
         n AS (SELECT doc_id, len(s) AS n FROM g),
         e AS (SELECT doc_id, unnest(s) AS h FROM g),

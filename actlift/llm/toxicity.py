@@ -20,22 +20,23 @@ from .shared import WordHashes, crc_mod, mix64, word_hashes
 
 ROWS_PER_CLASS = 4_000
 BITS = 20
-RATE, BETA, L1, L2, EPOCHS = 0.3, 1.0, 1.5, 1.0, 4
+RATE, BETA, L1, L2, EPOCHS = 3.0, 1.0, 3.0, 0.1, 6
+#: Value of a pair's feature beside a word's 1.0: rare pairs otherwise memorise single documents.
+PAIR_VALUE = 0.2
 WORDS = re.compile(rb"[a-z0-9\x80-\xff]+")
 _SALT = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)]
 
 
-def features(text: str | None, memo: WordHashes) -> np.ndarray:
-    """Distinct slots of words, word pairs and pairs with one word between."""
+def features(text: str | None, memo: WordHashes) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct slots, and their values, of words, word pairs and pairs with one word between."""
     words = WORDS.findall(text.lower().encode("utf-8", "surrogatepass")) if text else []
     if not words:
-        return np.empty(0, np.int64)
+        return np.empty(0, np.int64), np.empty(0)
     h = word_hashes(words, memo)
-    grams = [mix64(h + _SALT[0])]
-    for gap in (1, 2):
-        if len(h) > gap:
-            grams.append(mix64(h[:-gap] * np.uint64(3) + mix64(h[gap:] + _SALT[gap])))
-    return np.unique(np.concatenate(grams) >> np.uint64(64 - BITS)).astype(np.int64)
+    slot = lambda x: np.unique(x >> np.uint64(64 - BITS)).astype(np.int64)
+    single = slot(mix64(h + _SALT[0]))
+    pairs = slot(np.concatenate([mix64(h[:-gap] * np.uint64(3) + mix64(h[gap:] + _SALT[gap])) for gap in (1, 2) if len(h) > gap] or [np.empty(0, np.uint64)]))
+    return np.concatenate([single, pairs]), np.repeat([1.0, PAIR_VALUE], [len(single), len(pairs)])
 
 
 class FtrlProximal:
@@ -49,12 +50,13 @@ class FtrlProximal:
         free = np.sign(z) * np.maximum(np.abs(z) - L1, 0.0)
         return -free / ((BETA + np.sqrt(n)) / RATE + L2)
 
-    def learn(self, slots: np.ndarray, label: float) -> None:
-        at = np.append(slots, 2**BITS)  # the last slot is the intercept
+    def learn(self, slots: np.ndarray, values: np.ndarray, label: float) -> None:
+        at, x = np.append(slots, 2**BITS), np.append(values, 1.0)  # the last slot is the intercept
         w = self.weights(at)
-        error = 1.0 / (1.0 + np.exp(-np.clip(w.sum(), -35, 35))) - label
-        grown = self.n[at] + error * error
-        self.z[at] += error - (np.sqrt(grown) - np.sqrt(self.n[at])) / RATE * w
+        error = 1.0 / (1.0 + np.exp(-np.clip(w @ x, -35, 35))) - label
+        step = error * x
+        grown = self.n[at] + step * step
+        self.z[at] += step - (np.sqrt(grown) - np.sqrt(self.n[at])) / RATE * w
         self.n[at] = grown
 
 
@@ -78,21 +80,25 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows_per_class
     def shred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = WordHashes()
         for batch in batches:
-            slots = [features(t.as_py(), memo).astype(np.int32) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(slots, pa.list_(pa.int32()))], ["y", "at", "slots"])
+            got = [features(t.as_py(), memo) for t in batch.column(0)]
+            singles = [int((v == 1.0).sum()) for _, v in got]
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(singles, pa.int32()), pa.array([x.astype(np.int32) for x, _ in got], pa.list_(pa.int32()))], ["y", "at", "singles", "slots"])
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = [(a, y, np.asarray(s, np.int64)) for b in batches for y, a, s in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), (x.values.to_numpy() for x in b.column(2)), strict=True)]
-        rows.sort(key=lambda r: (r[0], r[1], len(r[2]), r[2][:8].tolist()))
-        model, order = FtrlProximal(), np.arange(len(rows))
+        rows = []
+        for b in batches:
+            rows += zip(b.column(1).to_pylist(), b.column(0).to_pylist(), b.column(2).to_pylist(), (x.values.to_numpy().copy() for x in b.column(3)), strict=True)
+        rows.sort(key=lambda r: (r[0], r[1], len(r[3]), r[3][:8].tolist()))
+        model = FtrlProximal()
         for epoch in range(EPOCHS):
-            for k in np.random.default_rng(epoch).permutation(order):
-                model.learn(rows[k][2], rows[k][1])
+            for k in np.random.default_rng(epoch).permutation(len(rows)):
+                _, y, singles, slots = rows[k]
+                model.learn(slots, np.repeat([1.0, PAIR_VALUE], [singles, len(slots) - singles]), y)
         w = model.weights(slice(None))
         at = np.flatnonzero(w)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(w[at])], ["slot", "weight"])
 
-    rows = sample.mapInArrow(shred, "y int, at long, slots array<int>").coalesce(1).mapInArrow(learn, "slot long, weight double").toArrow()
+    rows = sample.mapInArrow(shred, "y int, at long, singles int, slots array<int>").coalesce(1).mapInArrow(learn, "slot long, weight double").toArrow()
     slots, values = rows.column(0).to_numpy(), rows.column(1).to_numpy()
     bias = values[slots == 2**BITS].sum() + shift
     return {"slots": slots[slots < 2**BITS].astype(np.int32), "values": values[slots < 2**BITS], "bias": float(bias)}
@@ -109,7 +115,7 @@ def with_score(docs: DataFrame, model: dict, text: str = "text", out: str = "sco
         dense[m["slots"]] = m["values"]
         for batch in batches:
             at = batch.schema.get_field_index(text)
-            raw = np.array([dense[features(t.as_py(), memo)].sum() for t in batch.column(at)]) + m["bias"]
+            raw = np.array([dense[s] @ v for s, v in (features(t.as_py(), memo) for t in batch.column(at))]) + m["bias"]
             score = 1.0 / (1.0 + np.exp(-np.clip(raw, -35, 35)))
             yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)) for n in names] + [pa.array(score, pa.float64())], [*names, out])
 
