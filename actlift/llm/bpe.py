@@ -14,6 +14,7 @@ import hashlib
 import re
 from collections import Counter
 from collections.abc import Iterator
+from unicodedata import is_normalized
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +39,7 @@ class WordCodec:
     LETTERS = r"A-Za-zªµºÀ-ÖØ-öø-ɏ"
     NUMBERS = r"0-9²³¹¼-¾"
     SPLIT = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^\s{LETTERS}{NUMBERS}]+")
-    PLAIN = re.compile(r"[^\x00-ɏ‐-‧€]")
+    ODD = re.compile(r"[^\x00-\x1b\x20-ɏ‐-‧€]")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -59,13 +60,19 @@ class WordCodec:
             if k % 2:
                 out.append(part)
             elif part:
-                norm = self.tok.normalizer.normalize_str(part) if self.tok.normalizer else part
-                if self.PLAIN.search(norm):
-                    out += [norm[a:b] for _, (a, b) in self.tok.pre_tokenizer.pre_tokenize_str(norm)]
-                else:
-                    out += self.SPLIT.findall(norm)
+                out += self._split(part)
         return out
 
+    def _split(self, text: str) -> list[str]:
+        """Within the plain range, composed and lower-cased text splits as the library would split it (white space
+        only separates); any other text goes through the library's normaliser and splitter."""
+        if text.isascii() or is_normalized("NFC", text):
+            low = text.lower()
+            if not self.ODD.search(low):
+                return self.SPLIT.findall(low)
+        norm = self.tok.normalizer.normalize_str(text) if self.tok.normalizer else text
+        return [norm[a:b] for _, (a, b) in self.tok.pre_tokenizer.pre_tokenize_str(norm)]
+
     def encode_word(self, word: str) -> bytes:
         """Ids of one word as little-endian unsigned 32-bit integers."""
         if word in self.special:
@@ -123,38 +130,55 @@ def word_table(docs: DataFrame, path: str, table_words: int = TABLE_WORDS) -> Da
     return counts.where(F.col("n") * F.lit(table_words) >= F.lit(total)).mapInArrow(run, "word string, n long, ids binary")
 
 
-def encode(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
-    """Add n_tokens and ids (binary, little-endian uint32) to ``docs`` (needs a column text)."""
-    path = path or tokenizer_path()
-    spark = docs.sparkSession
+class _Words(dict):
+    """word -> (ids, pieces as text): from the table if the word is there, else encoded here; bounded."""
+
+    def __init__(self, codec: WordCodec, table: dict[str, bytes]):
+        super().__init__()
+        self.codec, self.table = codec, table
+
+    def __missing__(self, word: str) -> tuple[bytes, str]:
+        ids = self.table.get(word)
+        if ids is None:
+            ids = self.codec.encode_word(word)
+        if len(self) >= MEMO_WORDS:
+            self.clear()
+        value = self[word] = (ids, self.codec.decode(ids))
+        return value
+
+
+def _shared_table(docs: DataFrame, path: str, table_words: int):
     rows = word_table(docs, path, table_words).select("word", "ids").toArrow()
-    table = dict(zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), strict=True))
-    shared = spark.sparkContext.broadcast(table)
-    schema = docs.schema.names
-    out = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if f.name not in ("n_tokens", "ids"))
-    keep = [n for n in schema if n not in ("n_tokens", "ids")]
+    return docs.sparkSession.sparkContext.broadcast(dict(zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), strict=True)))
+
+
+def _per_text(docs: DataFrame, keep: list[str], path: str, table_words: int, columns: list[tuple[str, str, pa.DataType]], make) -> DataFrame:
+    """The kept columns plus make(word entries in order) as ``columns``, for every row of a table with a text."""
+    shared = _shared_table(docs, path, table_words)
+    fields = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema.fields), *(f"`{n}` {t}" for n, t, _ in columns)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec, known = _codec(path), shared.value
-
-        class Rest(dict):
-            def __missing__(self, word: str) -> bytes:
-                ids = known.get(word)
-                if ids is None:
-                    ids = codec.encode_word(word)
-                if len(self) >= MEMO_WORDS:
-                    self.clear()
-                self[word] = ids
-                return ids
-
-        rest = Rest()
+        codec = _codec(path)
+        known = _Words(codec, shared.value)
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
-                ids = [b"".join(map(rest.__getitem__, codec.words(t.as_py()))) for t in part.column(part.schema.get_field_index("text"))]
-                yield pa.RecordBatch.from_arrays([part.column(part.schema.get_field_index(n)) for n in keep] + [pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], [*keep, "n_tokens", "ids"])
+                made = [make(list(map(known.__getitem__, codec.words(t.as_py())))) for t in part.column(len(keep))]
+                new = [pa.array([m[k] for m in made], kind) for k, (_, _, kind) in enumerate(columns)]
+                yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], *new], [*keep, *(c[0] for c in columns)])
+
+    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, fields)
+
+
+def encode(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
+    """Add n_tokens and ids (binary, little-endian uint32) to ``docs`` (needs a column text)."""
+    keep = [n for n in docs.columns if n not in ("n_tokens", "ids")]
+
+    def make(entries: list[tuple[bytes, str]]) -> tuple[int, bytes]:
+        ids = b"".join([e[0] for e in entries])
+        return len(ids) // 4, ids
 
-    return docs.select(*keep).mapInArrow(run, f"{out}, n_tokens long, ids binary")
+    return _per_text(docs, keep, path or tokenizer_path(), table_words, [("n_tokens", "long", pa.int64()), ("ids", "binary", pa.binary())], make)
 
 
 def decode(df: DataFrame, path: str | None = None, ids: str = "ids", out: str = "decoded") -> DataFrame:
@@ -169,14 +193,12 @@ def decode(df: DataFrame, path: str | None = None, ids: str = "ids", out: str =
     return df.withColumn(out, run(F.col(ids)))
 
 
-def digest(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """doc_id, n_tokens, hashes of ids and of the decoded text; both hashes are taken JVM-side or in the same worker."""
-    path = path or tokenizer_path()
-    done = encode(docs.select("doc_id", "text"), path).drop("text")
+def digest(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
+    """doc_id, n_tokens, hashes of ids and of the text decoded from them (each word's pieces come from its ids)."""
 
-    @F.pandas_udf("string")
-    def decoded_hash(column):
-        codec = _codec(path)
-        return column.map(lambda b: hashlib.sha256(codec.decode(b).encode()).hexdigest())
+    def make(entries: list[tuple[bytes, str]]) -> tuple[int, str, str]:
+        ids = b"".join([e[0] for e in entries])
+        return len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(" ".join([e[1] for e in entries]).encode()).hexdigest()
 
-    return done.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), decoded_hash("ids").alias("decoded_sha256"))
+    columns = [("n_tokens", "long", pa.int64()), ("ids_sha256", "string", pa.string()), ("decoded_sha256", "string", pa.string())]
+    return _per_text(docs, ["doc_id"], path or tokenizer_path(), table_words, columns, make)
