@@ -98,7 +98,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows_per_class
         at = np.flatnonzero(w)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(w[at])], ["slot", "weight"])
 
-    rows = sample.mapInArrow(shred, "y int, at long, singles int, slots array<int>").coalesce(1).mapInArrow(learn, "slot long, weight double").toArrow()
+    rows = sample.mapInArrow(shred, "y int, at long, singles int, slots array<int>").repartition(1).mapInArrow(learn, "slot long, weight double").toArrow()
     slots, values = rows.column(0).to_numpy(), rows.column(1).to_numpy()
     bias = values[slots == 2**BITS].sum() + shift
     return {"slots": slots[slots < 2**BITS].astype(np.int32), "values": values[slots < 2**BITS], "bias": float(bias)}
