@@ -37,7 +37,8 @@ def band(x: Column, width: float, origin: float = 0.0, lo: int = 0, hi: int = 6)
 
 
 def log_band(x: Column, base: float = 10.0, lo: int = 0, hi: int = 6) -> Column:
-    return clamp(F.floor(F.log(F.lit(base), F.greatest(x.cast("double"), F.lit(1.0)))), lo, hi)
+    """Bands by powers of ``base``; values under 1 count as 1."""
+    return clamp(F.when(x.isNotNull(), F.floor(F.log(base, F.greatest(x.cast("double"), F.lit(1.0))) + 1e-9)), lo, hi)
 
 
 def cuts(x: Column, edges: Sequence[float]) -> Column:

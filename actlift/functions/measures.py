@@ -70,21 +70,21 @@ def reaches(util_sum: Column, count: Column, u: Column, sigma3: Fraction) -> Col
 def base_aware_sum(hist: list[int] | tuple, u: int, mu: int, s1: int) -> float:
     """Upper bound of the gain of any actionable descendant of a model with this histogram, for base utility u.
 
-    A descendant's model has n >= mu cases and holds its base: at least s1 cases of utility exactly u, whose
-    excess is 0. The other n - s1 have at most the n - s1 largest excesses here. Their mean over n is unimodal
-    between histogram edges, so the edges and the smallest n suffice. Never above the mean of the mu best.
+    A descendant's model has n >= mu cases and holds its base: at least s1 cases of utility exactly u, of excess 0.
+    The other n - s1 are at best the largest that are left. That mean, as n grows, peaks at the smallest n or where a
+    level is used up. It is the mean of some n >= mu cases of the model, so never above the mean of the mu best.
     """
-    best, total, size = 0.0, 0, 0
     lowest = max(mu, s1, 1)
     room = lowest - s1
-    for v in range(len(hist) - 1, u, -1):
-        take = hist[v]
-        before, before_total = size, total
-        size, total = size + take, total + take * (v - u)
-        if before < room <= size:
-            best = max(best, (before_total + (room - before) * (v - u)) / lowest)
+    rest = list(hist)
+    rest[u] = max(0, rest[u] - s1)
+    need, total = room, 0
+    for v in range(len(rest) - 1, -1, -1):
+        take = min(need, rest[v])
+        total, need = total + take * (v - u), need - take
+    best, size, total = total / lowest, 0, 0
+    for v in range(len(rest) - 1, u, -1):
+        size, total = size + rest[v], total + rest[v] * (v - u)
         if size >= room:
             best = max(best, total / (size + s1))
-    if size < room or room == 0:
-        best = max(best, total / max(lowest, size + s1) if size >= room else total / lowest)
     return best

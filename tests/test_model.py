@@ -150,4 +150,4 @@ def test_base_aware_bound_is_sound_and_tighter(hist, u, mu, s1):
             best = max(best, sum(v * t for v, t in enumerate(take)) / n - u)
     assert bound >= best - 1e-9
     flat = sorted((v for v, h in enumerate(hist) for _ in range(h)), reverse=True)
-    assert bound <= max(0.0, sum(flat[:mu]) / mu - u) + 1e-9
+    assert bound <= sum(flat[:mu]) / mu - u + 1e-9
