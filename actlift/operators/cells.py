@@ -35,17 +35,52 @@ def root_histogram(cells: DataFrame, levels: int) -> list[int]:
     return [int(x or 0) for x in row]
 
 
-def cuboids(cells: DataFrame, features: Sequence[str], subsets: Sequence[int], levels: int) -> DataFrame:
-    """(subset, features, h0..): one grouping for each wanted set of features, from one scan of the cells.
+def covers(subsets: Sequence[int], width: int) -> dict[int, list[int]]:
+    """Few sets of at most ``width`` features such that each wanted set lies in one of them: cover -> wanted sets."""
+    made: list[int] = []
+    for s in sorted(subsets, key=lambda x: (-x.bit_count(), x)):
+        if any(s & ~c == 0 for c in made):
+            continue
+        near = max((c for c in made if (c | s).bit_count() <= width), key=lambda c: (c & s).bit_count(), default=None)
+        if near is not None:
+            made[made.index(near)] = near | s
+        else:
+            made.append(s)
+    out: dict[int, list[int]] = {}
+    for s in subsets:
+        out.setdefault(next(c for c in made if s & ~c == 0), []).append(s)
+    return out
 
-    Features outside the set are null; a missing feature inside the set cannot match a range, so its rows go.
-    """
+
+def _grouped(rows: DataFrame, features: Sequence[str], subsets: Sequence[int], sums: list) -> DataFrame:
     wanted = [[features[j] for j in range(len(features)) if s >> j & 1] for s in subsets]
     used = [f for j, f in enumerate(features) if any(s >> j & 1 for s in subsets)]
-    group_bits = sum((F.when(F.grouping(f) == 0, F.lit(1 << features.index(f))).otherwise(F.lit(0)) for f in used), F.lit(0)).cast("long")
-    out = cells.groupingSets([[F.col(f) for f in w] for w in wanted], *[F.col(f) for f in used]).agg(group_bits.alias("subset"), *level_sums(levels))
+    bits = sum((F.when(F.grouping(f) == 0, F.lit(1 << features.index(f))).otherwise(F.lit(0)) for f in used), F.lit(0)).cast("long")
+    out = rows.groupingSets([[F.col(f) for f in w] for w in wanted], *[F.col(f) for f in used]).agg(bits.alias("subset"), *sums)
+    return out.select("subset", *[F.col(f) if f in used else F.lit(None).cast("int").alias(f) for f in features], *[c for c in out.columns if c not in used and c != "subset"])
+
+
+#: More sets than this are rolled up from covers instead of being grouped from the cells one by one.
+DIRECT_SETS, COVER_WIDTH = 8, 7
+
+
+def cuboids(cells: DataFrame, features: Sequence[str], subsets: Sequence[int], levels: int) -> DataFrame:
+    """(subset, features, h0..): histograms by every wanted set of features, from one scan of the cells.
+
+    A few wanted sets are grouped directly. Many are rolled up from covers of at most ``COVER_WIDTH`` features, which have
+    at most d^width rows however large the table, so the scan is expanded by the number of covers only. Features
+    outside a set are null; a missing feature inside the set cannot match a range, so its rows go.
+    """
+    hist = [f"h{v}" for v in range(levels)]
+    if len(subsets) <= DIRECT_SETS:
+        out = _grouped(cells, features, subsets, level_sums(levels))
+    else:
+        plan, out = covers(subsets, COVER_WIDTH), None
+        wide = written(_grouped(cells, features, list(plan), level_sums(levels)), "covers")
+        for cover, parts in plan.items():
+            one = _grouped(wide.where(F.col("subset") == cover).drop("subset"), features, parts, [F.sum(h).alias(h) for h in hist])
+            out = one if out is None else out.unionByName(one)
     keep = F.lit(True)
-    for f in used:
-        keep = keep & (F.col(f).isNotNull() | (F.col("subset").bitwiseAND(F.lit(1 << features.index(f))) == 0))
-    missing = [F.lit(None).cast("int").alias(f) for f in features if f not in used]
-    return out.where(keep).select("subset", *used, *missing, *[f"h{v}" for v in range(levels)])
+    for j, f in enumerate(features):
+        keep = keep & (F.col(f).isNotNull() | (F.col("subset").bitwiseAND(F.lit(1 << j)) == 0))
+    return out.where(keep)

@@ -76,10 +76,23 @@ def test_cells_and_interval_coding(spark, cases):
     merged = cells.merge_values(always, {"f1": [0, 2], "f2": [0]})
     assert {r["f1"] for r in merged.collect()} == {0, 2}
     assert merged.agg(F.sum("w")).first()[0] == 96
+    plan = cells.covers([0b11, 0b101, 0b110, 0b1001, 0b1100], 3)
+    assert sorted(x for parts in plan.values() for x in parts) == [0b11, 0b101, 0b110, 0b1001, 0b1100]
+    assert all(p & ~c == 0 and c.bit_count() <= 3 for c, parts in plan.items() for p in parts)
     cube = {(r["subset"], r["f1"], r["f2"]): r["h0"] for r in cells.cuboids(always, ["f1", "f2"], [1, 3], 4).collect()}
     assert cube[1, 0, None] == cases.where("f1 = 0 and u = 0").count()
 
 
+def test_rolled_up_cuboids_equal_direct_ones(spark, monkeypatch):
+    rows = [(k, k % 3 if k % 7 else None, k % 2, (k // 3) % 4, k % 4, 1) for k in range(120)]
+    table = spark.createDataFrame(rows, "id long, a int, b int, c int, u int, w long")
+    sets = [1, 2, 3, 4, 5, 6, 7]
+    direct = sorted(map(repr, cells.cuboids(table, ["a", "b", "c"], sets, 4).collect()))
+    monkeypatch.setattr(cells, "DIRECT_SETS", 1)
+    monkeypatch.setattr(cells, "COVER_WIDTH", 3)
+    assert sorted(map(repr, cells.cuboids(table, ["a", "b", "c"], sets, 4).collect())) == direct
+
+
 def test_triples_keys_and_views(spark, cases):
     found = mine.mine_patterns(cases, MATRIX, MineConfig(sigma1="0.01", sigma2="0.1", levels=4).report()).patterns
     one = found.orderBy(*mine.total_order()).first()
