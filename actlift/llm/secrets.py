@@ -64,9 +64,9 @@ def _judged(found: DataFrame) -> DataFrame:
     return judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"), F.collect_set(F.when(live, F.col("hash"))).alias("live"))
 
 
-def _found(docs: DataFrame, owner: str) -> DataFrame:
+def _found(docs: DataFrame, owner: str, text: str = "text") -> DataFrame:
     """The table with secrets, their hashes, whether each looks real, and a row number that keeps repeated ids apart."""
-    found = find_secrets(docs.withColumn("owner", F.col(owner)))
+    found = find_secrets(docs.withColumn("owner", F.col(owner)), text)
     return found.withColumn("hashes", _hashes(F.col("secrets"))).withColumn("suspect", F.transform("secrets", lambda x: ~x["value"].rlike(PLACEHOLDER))).withColumn("rid", F.monotonically_increasing_id())
 
 
@@ -82,21 +82,21 @@ def redact_live(docs: DataFrame, owner: str = "source") -> DataFrame:
     """The same rows and columns, live-looking credentials replaced by their kind in angle brackets, n_chars renewed.
 
     Rows without a candidate pass through without a join."""
-    names = docs.columns
-    found = materialise(_found(docs.select(*[F.col(c).alias(f"d_{c}") for c in names], "text", F.col(owner).alias("owner_")), "owner_"), "secrets")
+    names, text = docs.columns, F.col("d_text")
+    found = materialise(_found(docs.select(*[F.col(c).alias(f"d_{c}") for c in names]), f"d_{owner}", "d_text"), "secrets")
     plain = found.where(F.size("secrets") == 0).select(*[F.col(f"d_{c}").alias(c) for c in names])
     held = found.where(F.size("secrets") > 0).join(_judged(found), "rid", "left")
     marked = F.filter(F.arrays_zip("secrets", "hashes"), lambda x: F.array_contains("live", x["hashes"]))
 
     def cut(acc: Column, x: Column) -> Column:
         s, e, kind = x["secrets"]["s"], x["secrets"]["e"], x["secrets"]["kind"]
-        before = F.substring(F.col("text"), acc["at"] + 1, F.greatest(s - acc["at"], F.lit(0)))
+        before = F.substring(text, acc["at"] + 1, F.greatest(s - acc["at"], F.lit(0)))
         longer = F.struct(e.alias("at"), F.concat(acc["parts"], F.array(before, F.concat(F.lit("<"), kind, F.lit(">")))).alias("parts"))
         return F.when(e <= acc["at"], acc).otherwise(longer)
 
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("parts"))
-    clean = F.aggregate(marked, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(F.col("text"), acc["at"] + 1, F.length("text"))))
-    fresh = held.withColumn("clean", F.when(F.col("n_live") > 0, clean).otherwise(F.col("text")))
+    clean = F.aggregate(marked, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
+    fresh = held.withColumn("clean", F.when(F.col("n_live") > 0, clean).otherwise(text))
     swap = {"text": F.col("clean"), "n_chars": F.length("clean").cast("long")}
     changed = fresh.select(*[swap.get(c, F.col(f"d_{c}")).alias(c) for c in names])
     return plain.unionByName(changed)
