@@ -4,11 +4,13 @@ A document's set is its distinct ``WIDTH``-word shingles; two documents are link
 ``PERCENT`` * union, confirmed on the full sets. Equal sets collapse first, by a 128-bit fingerprint, so that
 thousands of copies count as one node. Then, per bucket:
 
-* the smallest node is the hub and every other member is compared with it (a star, linear in the bucket);
-* after the components of the confirmed links are known, a bucket whose members lie in several components is
-  not finished: members outside its largest component become hubs in turn (1, 4, 16, ... a round) until what is
-  left lies in one component. So no pair of a bucket that could join two components goes uncompared, and no
-  bucket, partner or candidate is capped.
+* the node with the most neighbours in all its buckets is the hub and every other member is compared with it (a star,
+  linear in the bucket; a central hub is what most of a group of variants resembles);
+* after the components of the confirmed links are known, members of buckets that still hold several components go
+  through an exact prefix-filter join on their shingles, across components only. Shingles that occur within one
+  component cannot join two, so they come first in the common order and fill the prefixes; what is left to meet on is
+  little, however large the bucket. So no link between two components of a bucket is lost, and no bucket, partner
+  or candidate is capped.
 
 Defined results: null or empty text has an empty set and no link; rows that share an id are one node; a null id
 takes part in no link, has a null component and is kept. Extra columns are ignored by ``classes`` and kept by
@@ -33,6 +35,8 @@ WIDTH, PERCENT = 5, 75
 #: A pair at the threshold of 0.75 shares no bucket with probability (1 - 0.75**5)**48 = 2e-6.
 BANDS, ROWS = 48, 5
 BINS = BANDS * ROWS
+#: Sizes within this ratio form a class of the prefix filter.
+CLASS_WIDTH = 1.04
 
 
 def _probes(count: int) -> np.ndarray:
@@ -134,11 +138,62 @@ def confirmed(pairs: DataFrame, packs: DataFrame) -> DataFrame:
     return full_pairs.sortWithinPartitions("a").mapInArrow(run, "a long, b long").distinct()
 
 
-def _open_buckets(rows: DataFrame, labels: DataFrame) -> DataFrame:
-    """Rows (bucket, node, n, comp) of the buckets whose members lie in more than one component."""
-    known = rows.join(labels, "node", "left").select("bucket", "node", "n", F.coalesce("comp", "node").alias("comp"))
+def _open_nodes(shared: DataFrame, labels: DataFrame) -> DataFrame:
+    """(node, comp) of the members of buckets whose members lie in more than one component."""
+    known = shared.join(labels, "node", "left").select("bucket", "node", F.coalesce("comp", "node").alias("comp"))
     mixed = known.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("bucket")
-    return known.join(mixed, "bucket")
+    return known.join(mixed, "bucket").select("node", "comp").distinct()
+
+
+def size_class(n: int) -> int:
+    return int(np.log(n) / np.log(CLASS_WIDTH) + 1e-9)
+
+
+def prefix_lengths(n: int) -> list[tuple[int, int]]:
+    """(partner's size class, how many first shingles must hold a shared one) for a set of n shingles.
+
+    Sets of n and m shingles that reach the threshold share at least PERCENT * (n + m) / (100 + PERCENT)."""
+    out = []
+    for c in range(size_class(max(1, -(-n * PERCENT // 100))) - 1, size_class(n * 100 // PERCENT + 1) + 2):
+        least = max(int(np.floor(CLASS_WIDTH**c)) - 1, -(-n * PERCENT // 100), 1)
+        need = -(-PERCENT * (n + least) // (100 + PERCENT))
+        if c >= 0 and need <= n:
+            out.append((c, n - need + 1))
+    return out
+
+
+def residual_pairs(members: DataFrame, packs: DataFrame) -> DataFrame:
+    """Pairs (a, b) of different components that can still be linked, by an exact prefix filter: two sets whose first
+    shingles, in one common order, do not meet cannot share enough. Sets meet by size class, so that the bound
+    knows both sizes."""
+
+    def shred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo, open_ = WordHashes(), zstandard.ZstdDecompressor()
+        for batch in batches:
+            for node, comp, pack in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                got = shingle_set(open_.decompress(pack.as_py()).lower().split(), memo, WIDTH).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(got), node)), pa.array(np.full(len(got), comp)), pa.array(np.full(len(got), len(got), np.int32)), pa.array(got)], ["node", "comp", "n", "shingle"])
+
+    each = members.join(packs, "node").select("node", "comp", "pack").mapInArrow(shred, "node long, comp long, n int, shingle long")
+    each = materialise(each, "shingles")
+    live = each.groupBy("shingle").agg(F.count("*").alias("df"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("shingle", "df")
+    lists = each.join(live, "shingle").groupBy("node", "comp", "n").agg(F.collect_list(F.struct("df", "shingle")).alias("live")).where(F.size("live") * 100 >= F.col("n") * PERCENT)
+
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[tuple] = []
+            for row in batch.to_pylist():
+                n, dead = row["n"], row["n"] - len(row["live"])
+                order = [x["shingle"] for x in row["live"]]
+                for c, length in prefix_lengths(n):
+                    out += [(row["node"], row["comp"], size_class(n), c, s) for s in order[: max(0, length - dead)]]
+            columns = list(zip(*out, strict=True)) if out else [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(list(v), t) for v, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()), strict=True)], ["node", "comp", "own", "other", "shingle"])
+
+    firsts = materialise(lists.withColumn("live", F.array_sort("live")).mapInArrow(prefixes, "node long, comp long, own int, other int, shingle long"), "prefixes")
+    x, y = firsts.alias("x"), firsts.alias("y")
+    meet = (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.own") == F.col("y.other")) & (F.col("x.other") == F.col("y.own")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.comp") != F.col("y.comp"))
+    return x.join(y, meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
 
 
 def classes(docs: DataFrame) -> DataFrame:
@@ -147,43 +202,22 @@ def classes(docs: DataFrame) -> DataFrame:
     usable = sketch.where("fp is not null and doc_id is not null")
     nodes = materialise(usable.groupBy("fp").agg(F.min("doc_id").alias("node")), "nodes")
     reps = usable.join(nodes.select("fp", F.col("node").alias("doc_id")), ["fp", "doc_id"], "left_semi")
-    reps = materialise(reps.select(F.col("doc_id").alias("node"), F.col("n").cast("int").alias("n"), "keys"), "reps")
-    rows = reps.select(F.explode("keys").alias("bucket"), "node", "n")
-    hubs = rows.groupBy("bucket").agg(F.min("node").alias("hub"), F.max("node").alias("top")).where("hub < top").select("bucket", "hub")
-    shared = materialise(rows.join(hubs, "bucket"), "buckets")
-    near = lambda m, n: (F.col(m).cast("long") * 100 >= F.col(n).cast("long") * PERCENT) & (F.col(n).cast("long") * 100 >= F.col(m).cast("long") * PERCENT)
-    tested = materialise(shared.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
-    wanted = shared.select("node").distinct().select("node")
-    packs = materialise(packed_texts(docs).join(wanted, "node", "left_semi"), "texts")
-    links = [materialise(confirmed(tested, packs), "links")]
-    labels = components(links[0])
-    rest, hubs_a_round = shared.where("node <> hub").select("bucket", "node", "n"), 1
-    seen = [tested]
-    while True:
-        mixed = materialise(_open_buckets(rest, labels), "open")
-        if mixed.isEmpty():
-            break
-        size = mixed.groupBy("bucket", "comp").agg(F.count("*").alias("members"))
-        main = size.groupBy("bucket").agg(F.max(F.struct("members", "comp")).alias("x")).select("bucket", F.col("x.comp").alias("main"))
-        minor = mixed.join(main, "bucket").where("comp <> main")
-        slot = F.pmod(F.xxhash64("node"), F.lit(hubs_a_round))
-        chosen = minor.groupBy("bucket", slot.alias("slot")).agg(F.min("node").alias("node")).select("bucket", "node")
-        hub_rows = mixed.join(chosen, ["bucket", "node"]).select("bucket", F.col("node").alias("hub"), F.col("n").alias("hub_n"), F.col("comp").alias("hub_comp"))
-        star = mixed.join(hub_rows, "bucket").where((F.col("comp") != F.col("hub_comp")) & near("n", "hub_n"))
-        pairs = star.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
-        for old in seen:
-            pairs = pairs.join(old, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, "pairs")
-        seen.append(pairs)
-        links.append(materialise(confirmed(pairs, packs), "links"))
-        rest = materialise(mixed.join(chosen, ["bucket", "node"], "left_anti").select("bucket", "node", "n"), "rest")
-        if not links[-1].isEmpty():
-            every = links[0]
-            for more in links[1:]:
-                every = every.unionByName(more)
-            labels = components(every)
-        hubs_a_round *= 4
-    release(shared, packs, reps, *seen)
+    reps = materialise(reps.select(F.col("doc_id").alias("node"), "keys"), "reps")
+    rows = reps.select(F.explode("keys").alias("bucket"), "node")
+    crowded = rows.groupBy("bucket").agg(F.count("*").alias("members"), F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("bucket", "members")
+    shared = materialise(rows.join(crowded, "bucket"), "buckets")
+    central = shared.groupBy("node").agg(F.sum("members").alias("central"))
+    scored = materialise(shared.join(central, "node").select("bucket", "node", "central"), "scored")
+    hubs = scored.groupBy("bucket").agg(F.max(F.struct("central", (-F.col("node")).alias("minus"))).alias("x")).select("bucket", (-F.col("x.minus")).alias("hub"))
+    pairs = materialise(scored.select("bucket", "node").join(hubs, "bucket").where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
+    packs = materialise(packed_texts(docs).join(shared.select("node").distinct(), "node", "left_semi"), "texts")
+    labels = components(confirmed(pairs, packs))
+    members = materialise(_open_nodes(shared, labels), "open")
+    if not members.isEmpty():
+        more = materialise(confirmed(materialise(residual_pairs(members, packs), "pairs"), packs), "links")
+        if not more.isEmpty():
+            labels = components(more.unionByName(labels.select(F.col("node").alias("a"), F.col("comp").alias("b"))))
+    release(shared, scored, packs, reps, pairs)
     named = nodes.join(labels, "node", "left").select("fp", F.coalesce("comp", "node").alias("comp"))
     out = sketch.select("doc_id", "n", F.when(F.col("doc_id").isNotNull(), F.col("fp")).alias("fp")).join(named, "fp", "left")
     component = F.coalesce("comp", "doc_id")
