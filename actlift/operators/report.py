@@ -138,6 +138,31 @@ def explain(cases: DataFrame, patterns: DataFrame, features: Sequence[str]) -> D
     return out.select("pattern_key", "base_again", "model_again", F.round(F.col("s").cast("double") / F.col("model_again") - F.col("u"), 6).alias("ad_again"))
 
 
+def destination_weighted(cases: DataFrame, patterns: DataFrame, features: Sequence[str], weights: dict[str, dict[int, float]]) -> DataFrame:
+    """Gain when the user states how likely each destination value is: cases of a model count by the product of their
+    values' weights, over the features of the pattern (values not named weigh 1). Without weights it is the plain gain."""
+    p, c = F.broadcast(with_ranges(patterns, features)).alias("p"), cases.select(*features, "u").alias("c")
+    share = F.lit(1.0)
+    for name, table in weights.items():
+        chosen = F.lit(1.0)
+        for value, w in table.items():
+            chosen = F.when(F.col(f"c.{name}") == value, F.lit(float(w))).otherwise(chosen)
+        share = share * F.when(F.col(f"p.l_{name}").isNotNull(), chosen).otherwise(F.lit(1.0))
+    sums = c.join(p, model_predicate(features)).groupBy("p.pattern_key", "p.u").agg(F.sum(share).alias("w"), F.sum(share * F.col("c.u")).alias("s"))
+    return sums.select("pattern_key", F.round(F.col("s") / F.col("w") - F.col("u"), 6).alias("ad_weighted"))
+
+
+def scale_up(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, factors: Sequence[int]) -> DataFrame:
+    """Answers, nodes, cells and seconds on the table repeated so many times: relative supports keep the answers."""
+    spark, rows = cases.sparkSession, []
+    kept = written(cases, "scale")
+    for factor in factors:
+        more = kept.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(factor)))).drop("copy")
+        r = mine_patterns(more, matrix, cfg)
+        rows.append((factor, r.total("actionable"), r.total("generated"), r.n_cases, round(r.seconds, 3)))
+    return spark.createDataFrame(rows, "factor int, answers long, generated long, n_cases long, seconds double")
+
+
 def render(patterns: DataFrame) -> DataFrame:
     """Pattern, supports in per cent and gain as a line of text."""
     line = F.format_string("{%s} by %s (%.2f%%, %.2f%%, %.2f)", F.translate("pattern_key", "|;", " ,"), "actionset", F.col("bs") * 100, F.col("ms") * 100, F.col("ad"))

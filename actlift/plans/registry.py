@@ -358,6 +358,14 @@ def _sweep_nodes(spark, sf_dir):
     return report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, ("0.01", "0.1", "0.5"), SWEEP3)
 
 
+SCALES = (1, 4, 16)
+
+
+@query("scale_up", f"WITH {sql.patterns_ctes('orders14', M_NARROW, NARROW4, _ALL4)} SELECT CAST(factor AS INTEGER) AS factor, count(*) AS answers, CAST(max(n_cases) * factor AS BIGINT) AS n_cases FROM found, {sql.values([(x,) for x in SCALES])} AS s(factor) GROUP BY factor")
+def _scale_up(spark, sf_dir):
+    return report.scale_up(orders(spark, sf_dir, NARROW4), M_NARROW, _BASIC, SCALES).select("factor", "answers", "n_cases")
+
+
 # --- around the patterns -------------------------------------------------------------------------------------------
 
 _REPORT4 = sql.patterns_ctes("orders14", M_MAX4, MAX4, _ALL4, min_length=1, require_actions=True)
@@ -381,6 +389,14 @@ def _explain(spark, sf_dir):
     return report.explain(orders(spark, sf_dir, MAX4), _top5(spark, sf_dir), MAX4)
 
 
+_WEIGHT = "(CASE WHEN t.pattern_key LIKE '%f1:%' THEN 1 + coalesce(c.f1, 0) ELSE 1 END)"
+
+
+@query("destination_weights", f"WITH {_REPORT4}, {_TOP5} SELECT t.pattern_key, (SELECT round(CAST(sum(c.u * {_WEIGHT}) AS DOUBLE) / sum({_WEIGHT}) - t.u, 6) FROM cases AS c WHERE {_IN_MODEL}) AS ad_weighted FROM top AS t")
+def _weighted(spark, sf_dir):
+    return report.destination_weighted(orders(spark, sf_dir, MAX4), _top5(spark, sf_dir), MAX4, {"f1": {v: v + 1 for v in range(7)}})
+
+
 @query("render_top")
 def _render(spark, sf_dir):
     return report.render(_top5(spark, sf_dir))
