@@ -102,6 +102,8 @@ def words_of(text: str | None) -> list[str]:
     if not text:
         return []
     found = LETTERS.findall(text.lower())
+    if not any(map(str.isalpha, found)) and not any(c.isalpha() for x in found for c in x):
+        return []  # superscripts and the like are no letters
     if max(map(len, found), default=0) < CHUNK:
         return [MARK + x for x in found]
     return [part for x in found for part in ((MARK + x)[k : k + CHUNK] for k in range(0, len(x) + 1, CHUNK))]

@@ -386,7 +386,7 @@ def test_language_is_predicted_from_text_alone(spark, real):
     tested = [k for k in got if got[k]["held_out"]]
     assert np.mean([got[k]["lang_pred"] == truth[k] for k in tested]) > 0.9
     model = langid.fit(docs)
-    odd = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.predict(table(spark, [None, "", "123 !!", "the of and"]), model).collect()}
+    odd = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.predict(table(spark, [None, "", "123 ² !!", "the of and"]), model).collect()}
     assert [odd[k] for k in range(3)] == [("und", 0.0)] * 3
     assert 0 <= odd[3][1] <= 1
     assert langid.digest(docs.where("false")).count() == 0
