@@ -322,7 +322,7 @@ def test_topk_is_exact_with_ties_and_odd_vectors(spark, monkeypatch):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(400, 6)).round(1)
     x[200:240] = x[100]
-    rows = [(k, [float(v) for v in r]) for k, r in enumerate(x)] + [(900, None), (901, [1.0, None, 0, 0, 0, 0]), (950, [float("nan")] * 6), (1000, [float("inf")] * 6)]
+    rows = [(k, [float(v) for v in r]) for k, r in enumerate(x)] + [(900, None), (901, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (950, [float("nan")] * 6), (1000, [float("inf")] * 6)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     q = np.floor(256 * x.astype(np.float32).astype(float)).astype(np.int64)
     want = set()
