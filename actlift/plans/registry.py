@@ -18,9 +18,14 @@ from . import workloads as wl
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
+#: Queries of many runs over the whole table: minutes each, so the tests run them on a small fixture only.
+LONG: dict[str, Query] = {}
 
 MAX4, NARROW4, MIXED4, PAIR = ("f1", "f8", "f10", "f13"), ("f1", "f2", "f7", "f8"), ("f1", "f2", "f7", "f8"), ("f1", "f8")
 M_MAX4, M_NARROW, M_MIXED, M_SIX = wl.matrix("max", "orders", MAX4), wl.matrix("narrow", "orders", NARROW4), wl.matrix("mixed", "orders", MIXED4), wl.matrix("max", "orders", wl.SIX)
+#: The whole case table with its whole matrix; SQL enumerates too slowly for it, so these runs are tested by brute force.
+ALL14 = tuple(f"f{k}" for k in range(1, 15))
+M_ALL14 = wl.matrix("max", "orders", ALL14)
 M_SMALL = wl.matrix("small", "small", ("f1", "f2"))
 M_EMPTY = wl.matrix("empty", "orders", ("f1", "f8", "f13"))
 
@@ -39,6 +44,10 @@ def queries() -> dict[str, Query]:
     return dict(QUERIES)
 
 
+def long_queries() -> dict[str, Query]:
+    return dict(LONG)
+
+
 def oracle_sql() -> dict[str, str]:
     return dict(ORACLES)
 
@@ -48,7 +57,7 @@ def shown(found: DataFrame, *extra: str) -> DataFrame:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return QUERIES["mine_topk_report"](spark, sf_dir)
+    return QUERIES["mine_topk14_report"](spark, sf_dir)
 
 
 # --- case tables ---------------------------------------------------------------------------------------------------
@@ -224,6 +233,15 @@ ORACLES["mine_topk_cuboid"] = _found(MAX4, M_MAX4, _ALL4, f"ORDER BY {sql.ORDER.
 QUERIES["mine_topk_report"] = run(wl.SIX, M_SIX, _BASIC.report(), 5)
 ORACLES["mine_topk_report"] = _found(wl.SIX, M_SIX, range(7), f"ORDER BY {sql.ORDER.replace('ad DESC', 'found.ad DESC')} LIMIT 5", min_length=1, require_actions=True)
 
+for _name, _cfg, _top in (
+    ("mine_all14_gain3", MineConfig(sigma2="0.1", sigma3="3"), None),
+    ("mine_all14_outlier", MineConfig.outlier_preset(), None),
+    ("mine_topk14", _BASIC, 100),
+    ("mine_topk14_report", _BASIC.report(), 5),
+):
+    QUERIES[_name] = run(ALL14, M_ALL14, _cfg, _top)
+LONG["mine_all14"] = run(ALL14, M_ALL14, _BASIC)
+
 
 @query("mine_topk_per_u", f"WITH {sql.patterns_ctes('orders14', M_MAX4, MAX4, _ALL4)} SELECT {sql.PATTERN_COLUMNS}, CAST(n AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY u ORDER BY {sql.ORDER}) AS n FROM found) AS found WHERE n <= 3")
 def _topk_per_u(spark, sf_dir):
@@ -366,6 +384,21 @@ def _scale_up(spark, sf_dir):
     return report.scale_up(orders(spark, sf_dir, NARROW4), M_NARROW, _BASIC, SCALES).select("factor", "answers", "n_cases")
 
 
+def _sweep14_sigma(spark, sf_dir):
+    return report.sweep(orders(spark, sf_dir, ALL14), M_ALL14, _BASIC, SWEEP2, SWEEP3)
+
+
+def _scale_up14(spark, sf_dir):
+    return report.scale_up(orders(spark, sf_dir, ALL14), M_ALL14, MineConfig(sigma2="0.1", sigma3="3"), SCALES)
+
+
+def _b_limit14(spark, sf_dir):
+    return shown(baselines.mine_then_limit(orders(spark, sf_dir, ALL14), M_ALL14, 100, _BASIC))
+
+
+LONG |= {"sweep14_sigma": _sweep14_sigma, "scale_up14": _scale_up14, "baseline_then_limit14": _b_limit14}
+
+
 # --- around the patterns -------------------------------------------------------------------------------------------
 
 _REPORT4 = sql.patterns_ctes("orders14", M_MAX4, MAX4, _ALL4, min_length=1, require_actions=True)
