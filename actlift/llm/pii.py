@@ -17,7 +17,9 @@ EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Z
 IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9]){15,}+"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-IBAN = r"(?<![A-Z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+(?![A-Z0-9])"
+#: Takes the first four characters only and looks ahead at the rest, one character past the longest number, so that no
+#: number is hidden by what follows it or by a look-alike before it.
+IBAN = r"(?<![A-Z0-9])[A-Z]{2}[0-9]{2}(?=((?:\x20?[A-Z0-9]){11,31}+))"
 SSN = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 
 #: Kind -> (score before context, words that raise it).
@@ -30,6 +32,11 @@ CONTEXT = {
     "ssn": (0.3, "ssn|social|security|insurance"),
 }
 CONTEXT_BONUS, THRESHOLD, WINDOW = 0.3, 0.5, 40
+#: Length of an account number by country. A number of another country or length still counts if its checksum holds.
+IBAN_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL",
+    24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HU LB NI PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
 BASE_KINDS, ADDED_KINDS = ("email", "ip", "card", "phone"), ("iban", "ssn")
 
 
@@ -64,13 +71,36 @@ def _valid(kind: str, m: Column) -> Column:
         return let(_digits(m), lambda d: F.length(d).between(16, 19) & luhn(d))
     if kind == "phone":
         return F.length(_digits(m)).between(8, 15)
-    if kind == "iban":
-        return let(F.regexp_replace(m, " ", ""), lambda s: F.length(s).between(15, 34) & mod97(s))
     if kind == "ssn":
         return ~m.rlike("^(000|666|9)") & ~m.rlike("^...-00") & ~m.rlike("0000$")
     return F.lit(True)
 
 
+def iban_spans(text: Column) -> Column:
+    """Account numbers as array<struct<s, e, m>>. From every start, each end that no letter or digit follows is tried; of the
+    ends with a valid checksum the one with the country's length wins, else the longest. Of overlapping numbers the first stays."""
+    sizes = F.create_map(*[F.lit(x) for n, codes in IBAN_LENGTHS.items() for code in codes.split() for x in (code, n)])
+    plain = lambda w, e: F.regexp_replace(F.substring(w, F.lit(1), e), " ", "")
+
+    def ended(w: Column) -> Column:
+        border = lambda e: F.substring(w, e, F.lit(2)).rlike("^[A-Z0-9](?![A-Z0-9])")
+        valid = lambda e: let(plain(w, e), lambda s: F.length(s).between(15, 34) & mod97(s))
+        ends = F.filter(F.sequence(F.lit(15), F.length(w)), lambda e: F.when(border(e), valid(e)).otherwise(F.lit(False)))
+        due = lambda e: F.length(plain(w, e)) == F.try_element_at(sizes, F.substring(w, 1, 2))
+        return let(ends, lambda es: F.coalesce(F.get(F.filter(es, due), F.lit(0)), F.array_max(es)))
+
+    def placed(tails: Column) -> Column:
+        def one(x: Column, i: Column) -> Column:
+            span = lambda w: let(ended(w), lambda e: F.struct(x["s"].alias("s"), (x["s"] + e).alias("e"), F.substring(w, F.lit(1), e).alias("m")))
+            return let(F.concat(x["m"], F.get(tails, i)), span)
+
+        return F.filter(F.transform(regex_spans(text, IBAN), one), lambda x: x["e"].isNotNull())
+
+    none = F.array().cast("array<struct<s:int,e:int,m:string>>")
+    apart = lambda kept, x: F.when(x["s"] >= F.coalesce(F.get(kept, F.size(kept) - 1)["e"], F.lit(0)), F.concat(kept, F.array(x))).otherwise(kept)
+    return F.when(text.rlike(IBAN), F.aggregate(let(F.regexp_extract_all(text, F.lit(IBAN), F.lit(1)), placed), none, apart)).otherwise(none)
+
+
 def _found(text: Column, kind: str) -> Column:
     pattern = {"email": EMAIL, "ip": IP, "card": CARD, "phone": PHONE, "iban": IBAN, "ssn": SSN}[kind]
     base, words = CONTEXT[kind]
@@ -81,7 +111,8 @@ def _found(text: Column, kind: str) -> Column:
         score = F.lit(base) + F.when(around.rlike(words), F.lit(CONTEXT_BONUS)).otherwise(F.lit(0.0))
         return F.struct(F.lit(kind).alias("kind"), x["s"].alias("s"), x["e"].alias("e"), x["m"].alias("value"), F.least(score, F.lit(1.0)).alias("score"))
 
-    spans = F.transform(F.filter(regex_spans(text, pattern), lambda x: _valid(kind, x["m"])), scored)
+    matched = iban_spans(text) if kind == "iban" else F.filter(regex_spans(text, pattern), lambda x: _valid(kind, x["m"]))
+    spans = F.transform(matched, scored)
     spans = spans if kind in BASE_KINDS else F.filter(spans, lambda x: x["score"] >= THRESHOLD)
     needs = {"email": "@", "phone": "+"}.get(kind)
     none = F.array().cast("array<struct<kind:string,s:int,e:int,value:string,score:double>>")
