@@ -3,7 +3,8 @@
 Words are split and counted in Spark; the table holds each distinct word's ids. Words frequent enough that
 only ``TABLE_WORDS`` can exist (count >= total / TABLE_WORDS) are encoded once, in the table, which is then a
 broadcast of proven size; a rarer word is encoded by the task that meets it, once per task while its bounded
-memory lasts. Either way ids go back by position. Decoding maps ids to pieces through the vocabulary (fixed size).
+memory lasts. Either way ids go back by position. Decoding joins the sequence of ids with the vocabulary's pieces (fixed
+size, in every worker) by a columnar gather, and joins each text's pieces; it reads nothing but the ids.
 
 Null text encodes as the empty text; repeated rows and extra columns pass through.
 """
@@ -18,11 +19,14 @@ from unicodedata import is_normalized
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 TABLE_WORDS = 100_000
 MEMO_WORDS = 200_000
+#: Most bytes of pieces that one gather may make (a string array holds 2 GB).
+DECODE_BYTES = 1 << 28
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
 
 
@@ -49,6 +53,8 @@ class WordCodec:
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.size = self.tok.get_vocab_size(with_added_tokens=True)
         self.pieces = [self.tok.id_to_token(i) or "" for i in range(self.size)]
+        self.piece_column = pa.array(self.pieces, pa.string())
+        self.longest = max((len(p.encode()) for p in self.pieces), default=0) + 1
 
     def words(self, text: str | None) -> list[str]:
         """Normalised words in order; special tokens stand as themselves."""
@@ -86,6 +92,27 @@ class WordCodec:
         """Ids -> pieces joined by one blank, as a vocabulary without a decoder is joined."""
         return " ".join([self.pieces[i] for i in np.frombuffer(ids, "<u4").tolist()])
 
+    def decode_column(self, ids: list[bytes | None]) -> list[str | None]:
+        """``decode`` of every entry, many at once; one too large for a gather is decoded alone."""
+        out: list[str | None] = []
+        most, lo = DECODE_BYTES // self.longest, 0
+        while lo < len(ids):
+            hi, n = lo, 0
+            while hi < len(ids) and (n + len(ids[hi] or b"") // 4 <= most):
+                n += len(ids[hi] or b"") // 4
+                hi += 1
+            if hi == lo:
+                out.append(self.decode(ids[lo]))
+                lo += 1
+                continue
+            part = [x or b"" for x in ids[lo:hi]]
+            ends = np.cumsum([0, *(len(x) // 4 for x in part)])
+            pieces = self.piece_column.take(pa.array(np.frombuffer(b"".join(part), "<u4")))
+            texts = pc.binary_join(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pieces), " ").to_pylist()
+            out += [None if x is None else t for x, t in zip(ids[lo:hi], texts, strict=True)]
+            lo = hi
+        return out
+
 
 def _codec(path: str, kept: dict[str, WordCodec] = {}) -> WordCodec:  # noqa: B006 - one codec per worker and path
     if path not in kept:
@@ -131,20 +158,20 @@ def word_table(docs: DataFrame, path: str, table_words: int = TABLE_WORDS) -> Da
 
 
 class _Words(dict):
-    """word -> (ids, pieces as text): from the table if the word is there, else encoded here; bounded."""
+    """word -> ids: from the table if the word is there, else encoded here; bounded."""
 
     def __init__(self, codec: WordCodec, table: dict[str, bytes]):
         super().__init__()
         self.codec, self.table = codec, table
 
-    def __missing__(self, word: str) -> tuple[bytes, str]:
+    def __missing__(self, word: str) -> bytes:
         ids = self.table.get(word)
         if ids is None:
             ids = self.codec.encode_word(word)
         if len(self) >= MEMO_WORDS:
             self.clear()
-        value = self[word] = (ids, self.codec.decode(ids))
-        return value
+        self[word] = ids
+        return ids
 
 
 def _shared_table(docs: DataFrame, path: str, table_words: int):
@@ -153,7 +180,7 @@ def _shared_table(docs: DataFrame, path: str, table_words: int):
 
 
 def _per_text(docs: DataFrame, keep: list[str], path: str, table_words: int, columns: list[tuple[str, str, pa.DataType]], make) -> DataFrame:
-    """The kept columns plus make(word entries in order) as ``columns``, for every row of a table with a text."""
+    """The kept columns plus ``columns``, for every row of a table with a text; make(codec, ids of some texts) yields a tuple a text."""
     shared = _shared_table(docs, path, table_words)
     fields = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema.fields), *(f"`{n}` {t}" for n, t, _ in columns)])
 
@@ -163,7 +190,7 @@ def _per_text(docs: DataFrame, keep: list[str], path: str, table_words: int, col
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
-                made = [make(list(map(known.__getitem__, codec.words(t.as_py())))) for t in part.column(len(keep))]
+                made = make(codec, [b"".join(map(known.__getitem__, codec.words(t.as_py()))) for t in part.column(len(keep))])
                 new = [pa.array([m[k] for m in made], kind) for k, (_, _, kind) in enumerate(columns)]
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], *new], [*keep, *(c[0] for c in columns)])
 
@@ -174,31 +201,31 @@ def encode(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WO
     """Add n_tokens and ids (binary, little-endian uint32) to ``docs`` (needs a column text)."""
     keep = [n for n in docs.columns if n not in ("n_tokens", "ids")]
 
-    def make(entries: list[tuple[bytes, str]]) -> tuple[int, bytes]:
-        ids = b"".join([e[0] for e in entries])
-        return len(ids) // 4, ids
+    def make(codec: WordCodec, texts: list[bytes]) -> list[tuple[int, bytes]]:
+        return [(len(ids) // 4, ids) for ids in texts]
 
     return _per_text(docs, keep, path or tokenizer_path(), table_words, [("n_tokens", "long", pa.int64()), ("ids", "binary", pa.binary())], make)
 
 
 def decode(df: DataFrame, path: str | None = None, ids: str = "ids", out: str = "decoded") -> DataFrame:
     """Add the decoded text: ids joined with the id-to-piece list of the vocabulary (fixed size, loaded per worker)."""
+    import pandas as pd
+
     path = path or tokenizer_path()
 
     @F.pandas_udf("string")
     def run(column):
         codec = _codec(path)
-        return column.map(lambda b: None if b is None else codec.decode(b))
+        return pd.Series(codec.decode_column(column.tolist()), column.index, dtype=object)
 
     return df.withColumn(out, run(F.col(ids)))
 
 
 def digest(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
-    """doc_id, n_tokens, hashes of ids and of the text decoded from them (each word's pieces come from its ids)."""
+    """doc_id, n_tokens, hashes of ids and of the text decoded from the text's sequence of ids."""
 
-    def make(entries: list[tuple[bytes, str]]) -> tuple[int, str, str]:
-        ids = b"".join([e[0] for e in entries])
-        return len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(" ".join([e[1] for e in entries]).encode()).hexdigest()
+    def make(codec: WordCodec, texts: list[bytes]) -> list[tuple[int, str, str]]:
+        return [(len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(text.encode()).hexdigest()) for ids, text in zip(texts, codec.decode_column(texts), strict=True)]
 
     columns = [("n_tokens", "long", pa.int64()), ("ids_sha256", "string", pa.string()), ("decoded_sha256", "string", pa.string())]
     return _per_text(docs, ["doc_id"], path or tokenizer_path(), table_words, columns, make)
