@@ -1,7 +1,7 @@
 """From raw documents to token ids: each stage's result is written as Parquet and read again as the next one's input.
 
 Toxic documents go; of each group of near-duplicates one document stays; documents that hold benchmark items go;
-live-looking credentials are cut out of the texts; what is left is encoded. All but the last stage return the
+live-looking credentials are cut out of the texts; what is left is encoded, and decoded again from its ids. All but the last stage return the
 columns of ``documents``. Null or empty texts are clean, unlinked and encode to nothing; an empty table passes.
 """
 
@@ -31,8 +31,8 @@ def cut_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    done = bpe.encode(docs.select("doc_id", "lang", "source", "text"))
-    return done.select("doc_id", "lang", "source", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), "ids")
+    done = bpe.decode(bpe.encode(docs.select("doc_id", "lang", "source", "text")))
+    return done.select("doc_id", "lang", "source", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"), "ids")
 
 
 STAGES = [

@@ -69,3 +69,14 @@ def test_many_at_once_equal_one_by_one(spark, monkeypatch):
         assert codec.decode_column(ids) == want
     back = bpe.decode(bpe.encode(make(spark))).orderBy("doc_id").collect()
     assert [r["decoded"] for r in back] == [x or "" for x in want]
+
+
+def test_the_pipeline_decodes_the_ids_it_returns(spark):
+    import corpus_pipeline as cp
+
+    docs = spark.createDataFrame([(k, t, "en", "s") for k, t in enumerate(TEXTS)], "doc_id long, text string, lang string, source string")
+    codec, name = bpe.WordCodec(bpe.tokenizer_path()), cp.STAGES[-1][0]
+    rows = dict(cp.STAGES)[name](spark, docs, "").collect()
+    assert len(rows) == len(TEXTS)
+    for r in rows:
+        assert r["decoded_sha256"] == hashlib.sha256(codec.decode(r["ids"]).encode()).hexdigest()
