@@ -114,14 +114,16 @@ def sweep(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, sigma2s: S
     return spark.createDataFrame(rows, "sigma2 string, sigma3 string, answers long, generated long, cut_base long, cut_model long, cut_gain long, seconds double")
 
 
-def sweep_k(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, ks: Sequence[int]) -> DataFrame:
+def sweep_k(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, ks: Sequence[int | None], sigma3s: Sequence[str] | None = None) -> DataFrame:
+    """Answers, least gain, nodes and seconds for every k (None: all patterns) and gain threshold."""
     spark, rows = cases.sparkSession, []
     kept = written(cases, "sweep")
-    for k in ks:
-        r = mine_patterns(kept, matrix, cfg, k)
-        got = r.patterns.agg(F.count("*"), F.round(F.min("ad"), 6)).first()
-        rows.append((k, got[0], got[1], r.total("generated"), r.total("cut_topk"), round(r.seconds, 3)))
-    return spark.createDataFrame(rows, "k int, answers long, least_ad double, generated long, cut_topk long, seconds double")
+    for s3 in sigma3s or [str(cfg.sigma3)]:
+        for k in ks:
+            r = mine_patterns(kept, matrix, replace(cfg, sigma3=s3), k)
+            got = r.patterns.agg(F.count("*"), F.round(F.min("ad"), 6)).first()
+            rows.append((k, s3, got[0], got[1], r.total("generated"), r.total("cut_topk"), round(r.seconds, 3)))
+    return spark.createDataFrame(rows, "k int, sigma3 string, answers long, least_ad double, generated long, cut_topk long, seconds double")
 
 
 def compare(slow: float, fast: float) -> float:

@@ -373,7 +373,20 @@ def _sweep_k(spark, sf_dir):
 
 @query("sweep_nodes")
 def _sweep_nodes(spark, sf_dir):
-    return report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, ("0.01", "0.1", "0.5"), SWEEP3)
+    return report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP2, SWEEP3)
+
+
+#: None has no cutoff at all.
+SWEEP_K_ALL = (*SWEEP_K, None)
+
+
+@query("sweep_k_nodes")
+def _sweep_k_nodes(spark, sf_dir):
+    return report.sweep_k(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP_K_ALL, SWEEP3)
+
+
+def _sweep14_k(spark, sf_dir):
+    return report.sweep_k(orders(spark, sf_dir, ALL14), M_ALL14, _BASIC, SWEEP_K_ALL, SWEEP3)
 
 
 SCALES = (1, 4, 16)
@@ -396,7 +409,7 @@ def _b_limit14(spark, sf_dir):
     return shown(baselines.mine_then_limit(orders(spark, sf_dir, ALL14), M_ALL14, 100, _BASIC))
 
 
-LONG |= {"sweep14_sigma": _sweep14_sigma, "scale_up14": _scale_up14, "baseline_then_limit14": _b_limit14}
+LONG |= {"sweep14_sigma": _sweep14_sigma, "sweep14_k": _sweep14_k, "scale_up14": _scale_up14, "baseline_then_limit14": _b_limit14}
 
 
 # --- around the patterns -------------------------------------------------------------------------------------------

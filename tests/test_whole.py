@@ -103,3 +103,19 @@ def test_the_sweep_of_the_whole_table_counts_nodes_everywhere(fixture14):
     for r in rows:
         assert r["answers"] == len(enumerate_all(cases14(), registry.ALL14, registry.M_ALL14, MineConfig(sigma1="0.05", sigma2=r["sigma2"], sigma3=r["sigma3"])))
         assert r["generated"] >= r["answers"]
+
+
+def test_the_sweeps_cover_every_setting_and_count_nodes(spark, fixture14, monkeypatch):
+    monkeypatch.setattr(registry.wl, "orders14_cases", lambda *_: fixture14)
+    rows = entry.queries()["sweep_k_nodes"](spark, "").collect()
+    assert {(r["k"], r["sigma3"]) for r in rows} == {(k, s) for k in (10, 50, 100, 500, None) for s in "0123"}
+    by = {(r["k"], r["sigma3"]): r for r in rows}
+    for (k, s), r in by.items():
+        every = by[None, s]
+        assert r["answers"] == (every["answers"] if k is None else min(k, every["answers"]))
+        assert r["generated"] <= every["generated"]
+        assert every["cut_topk"] == 0
+    nodes = entry.queries()["sweep_nodes"](spark, "").collect()
+    assert {(r["sigma2"], r["sigma3"]) for r in nodes} == {(a, b) for a in registry.SWEEP2 for b in registry.SWEEP3}
+    assert all(r["generated"] >= r["answers"] for r in nodes)
+    assert "sweep14_k" in entry.queries()
