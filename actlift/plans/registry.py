@@ -226,6 +226,12 @@ for _name, _case, _features, _m, _levels in (
     QUERIES[_name] = lambda spark, sf_dir, case=_case, fs=_features, m=_m, cfg=_cfg: shown(mine.mine_patterns(wl.CASES[case](spark, sf_dir).select("case_id", *fs, "u"), m, cfg).patterns)
     ORACLES[_name] = _found(_features, _m, range(len(_features) + 1), case=_case, min_length=1, require_actions=True)
 
+#: The same case tables with all their features and whole matrices; too slow in SQL, so tested by brute force.
+for _case, _levels in (("docs", 2), ("events", 7), ("customers", 7)):
+    _all = tuple(wl.SPECS[_case])
+    _m, _cfg = wl.matrix(_case, _case, _all), MineConfig(levels=_levels).report()
+    QUERIES[f"mine_{_case}_all"] = lambda spark, sf_dir, case=_case, fs=_all, m=_m, cfg=_cfg: shown(mine.mine_patterns(wl.CASES[case](spark, sf_dir).select("case_id", *fs, "u"), m, cfg).patterns)
+
 QUERIES["mine_topk"] = run(MAX4, M_MAX4, _BASIC, 100)
 ORACLES["mine_topk"] = _found(MAX4, M_MAX4, _ALL4, f"ORDER BY {sql.ORDER.replace('ad DESC', 'found.ad DESC')} LIMIT 100")
 QUERIES["mine_topk_cuboid"] = run(MAX4, M_MAX4, MineConfig(counting="cuboid"), 10)

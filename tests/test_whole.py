@@ -119,3 +119,21 @@ def test_the_sweeps_cover_every_setting_and_count_nodes(spark, fixture14, monkey
     assert {(r["sigma2"], r["sigma3"]) for r in nodes} == {(a, b) for a in registry.SWEEP2 for b in registry.SWEEP3}
     assert all(r["generated"] >= r["answers"] for r in nodes)
     assert "sweep14_k" in entry.queries()
+
+
+@pytest.mark.parametrize(("case", "levels", "joint"), [("docs", 2, ("strip_symbols", "symbols", "length")), ("customers", 7, ("bundle", "orders", "lines")), ("events", 7, ("offer", "purchase", "view"))])
+def test_the_added_case_tables_are_mined_whole(spark, monkeypatch, case, levels, joint):
+    r, names = random.Random(11), tuple(wl.SPECS[case])
+    matrix = wl.matrix(case, case, names)
+    rows = []
+    for k in range(60):
+        row = {f: r.randint(s.lo, s.hi) for f, s in wl.SPECS[case].items()}
+        rows.append({"case_id": k, **row, "u": min(levels - 1, max(0, 6 - row[joint[1]] // 2 + r.choice([-1, 0, 0, 1])))})
+    table = spark.createDataFrame(rows, ", ".join(["case_id long", *(f"{f} int" for f in names), "u int"]))
+    monkeypatch.setitem(wl.CASES, case, lambda *_: table)
+    got = found(entry.queries()[f"mine_{case}_all"](spark, "").collect())
+    assert got == enumerate_all(rows, names, matrix, MineConfig(levels=levels).report())
+    both = [k for k, v in got.items() if joint[0] in v[3] and all(f"{f}:" in k for f in joint[1:])]
+    assert both
+    for f in names:
+        assert any(f"{f}:" in k for k in got), f
