@@ -394,19 +394,26 @@ def test_language_is_predicted_from_text_alone(spark, real):
 
 def test_forward_sums_all_segmentations():
     lattice = langid._lattice(langid.vocabulary_path())
-    word = langid.MARK + "there"
-    w, i, j, p, sizes = lattice.edges([word])
-    probs = np.random.default_rng(1).random(lattice.size + 1)
-    arcs = {}
-    for a, b, piece in zip(i, j, p, strict=True):
-        arcs.setdefault(int(a), []).append((int(b), probs[piece]))
-
-    def total(at):
-        return 1.0 if at == len(word) else sum(q * total(to) for to, q in arcs.get(at, []))
-
-    alpha, beta = langid.forward(w, i, j, probs[p], sizes), langid.backward(w, i, j, probs[p], sizes)
-    assert alpha[0, len(word)] == pytest.approx(total(0))
-    assert beta[0, 0] == pytest.approx(total(0))
+    probs = np.random.default_rng(1).random((lattice.size + 1, 2))
+    pieces = {**lattice.ids}
+
+    def cuts(rest):
+        """Every cut of the letters into pieces; a letter that is no piece is the unknown letter."""
+        if not rest:
+            yield []
+        for k in range(1, len(rest) + 1):
+            piece = pieces.get(rest[:k], lattice.size if k == 1 else None)
+            if piece is not None:
+                yield from ([piece, *tail] for tail in cuts(rest[k:]))
+
+    for word in ("there", "a", "ünïq", "漢字x"):
+        every = list(cuts(langid.MARK + word))
+        want = sum(np.prod(probs[c], axis=0) for c in every)
+        assert lattice.log_likelihood([word], probs)[0] == pytest.approx(np.log(want))
+        w, i, j, p, sizes = lattice.edges([word])
+        used = np.bincount(p, weights=langid.shares(w, i, j, np.log(probs[p, 0]), sizes), minlength=lattice.size + 1)
+        expect = sum(np.bincount(c, minlength=lattice.size + 1) * np.prod(probs[c, 0]) for c in every) / want[0]
+        assert used == pytest.approx(expect)
 
 
 def test_toxicity_and_quality_generalise(spark):
