@@ -14,6 +14,14 @@ from pyspark.sql import functions as F
 _LOCAL_SCRATCH: list[tempfile.TemporaryDirectory] = []
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """``name``, or the first longer form of it that no column of the table bears (case aside)."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def scratch_root(spark: SparkSession) -> str:
     """Folder that driver and executors share, as the cluster names it in ``spark.checkpoint.dir``.
 
@@ -111,6 +119,20 @@ def regex_spans(text: Column, pattern: str) -> Column:
     return F.when(text.rlike(pattern), let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), placed)).otherwise(none)
 
 
+def cut_spans(text: Column, spans: Column) -> Column:
+    """The text with every span of array<struct<s, e, kind>> (by start) replaced by its kind in angle brackets; a span
+    that begins inside an earlier one is cut with it."""
+
+    def cut(acc: Column, x: Column) -> Column:
+        before = F.substring(text, acc["at"] + 1, F.greatest(x["s"] - acc["at"], F.lit(0)))
+        longer = F.struct(x["e"].alias("at"), F.concat(acc["parts"], F.array(before, F.concat(F.lit("<"), x["kind"], F.lit(">")))).alias("parts"))
+        inside = F.struct(F.greatest(acc["at"], x["e"]).alias("at"), acc["parts"].alias("parts"))
+        return F.when(x["s"] < acc["at"], inside).otherwise(longer)
+
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("parts"))
+    return F.aggregate(spans, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
+
+
 class WordHashes(dict):
     """bytes -> stable 64-bit hash, remembered; bounded, so that a task's memory does not grow with its words."""
 

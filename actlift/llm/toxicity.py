@@ -3,7 +3,10 @@
 Per-coordinate rates and L1 sparsity leave a few thousand weights, which are broadcast. It is fitted on a bounded
 sample of labelled rows (``ROWS_PER_CLASS`` of each label, in expectation) in one task, in a fixed order; scoring
 covers every text whole. Null and empty texts get the score of the intercept alone. Rows of the held-out fold,
-and labels that are null, are never learnt from; without any labelled row every score is 0.5 less a hair.
+and labels that are null, are never learnt from. Unless rows of both labels are met, nothing can be told apart: every
+score is ``UNKNOWN``, below any sensible limit, so nothing is rejected. The learner holds at most ``SLOTS`` features,
+and takes the sample's rows in a random fixed order until they are used up. Repeated rows are scored alike, extra
+columns pass through, a column named as the output is replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -16,9 +19,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import WordHashes, crc_mod, mix64, word_hashes
+from .shared import WordHashes, crc_mod, mix64, unused, word_hashes
 
 ROWS_PER_CLASS = 4_000
+#: Bound of the learner's memory: features of all rows together (4 bytes each), and one row more.
+SLOTS = 64_000_000
+#: Score where nothing was learnt.
+UNKNOWN = 0.25
 BITS = 20
 RATE, BETA, L1, L2, EPOCHS = 3.0, 1.0, 3.0, 0.1, 6
 #: Value of a pair's feature beside a word's 1.0: rare pairs otherwise memorise single documents.
@@ -61,20 +68,20 @@ class FtrlProximal:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, rows_per_class: int) -> tuple[DataFrame, float]:
-    """(text, y, at) of the bounded sample outside the held-out fold, and the shift of the log odds that undoes the sampling."""
+    """(text, y, at) of the bounded sample outside the held-out fold, and the shift of the log odds that undoes the sampling.
+    ``at`` runs from 0 to 1 within each label, so that its order mixes them whatever their shares."""
     known = labels.where((crc_mod("doc_id", 5) != 0) & F.col(label).isin(0, 1)).select("doc_id", F.col(label).cast("int").alias("y"))
     sizes = {r["y"]: r["n"] for r in known.groupBy("y").agg(F.count("*").alias("n")).collect()}
     share = {y: min(1.0, rows_per_class / n) for y, n in sizes.items()}
-    at = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003))
     place = F.when(F.col("y") == 1, F.lit(share.get(1, 1.0))).otherwise(F.lit(share.get(0, 1.0)))
-    chosen = known.where(at / 1_000_003 <= place).withColumn("at", at)
+    chosen = known.withColumn("at", F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003)) / 1_000_003 / place).where("at <= 1")
     shift = float(np.log(share.get(0, 1.0) / share.get(1, 1.0)))
     sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", "y", "at")
     return sample, shift
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows_per_class: int = ROWS_PER_CLASS) -> dict:
-    """Sparse weights: slots, values, intercept."""
+    """Sparse weights: slots, values, intercept. The order of learning comes from Spark's sort, which may spill."""
     sample, shift = labelled_sample(docs, labels, label, rows_per_class)
 
     def shred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -85,20 +92,27 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows_per_class
             yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(singles, pa.int32()), pa.array([x.astype(np.int32) for x, _ in got], pa.list_(pa.int32()))], ["y", "at", "singles", "slots"])
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = []
+        rows, held = [], 0
         for b in batches:
-            rows += zip(b.column(1).to_pylist(), b.column(0).to_pylist(), b.column(2).to_pylist(), (x.values.to_numpy().copy() for x in b.column(3)), strict=True)
-        rows.sort(key=lambda r: (r[0], r[1], len(r[3]), r[3][:8].tolist()))
+            for y, singles, slots in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
+                if held < SLOTS:
+                    rows.append((y, singles, slots.values.to_numpy().copy()))
+                    held += len(rows[-1][2])
+        if len({r[0] for r in rows}) < 2:
+            return
         model = FtrlProximal()
         for epoch in range(EPOCHS):
             for k in np.random.default_rng(epoch).permutation(len(rows)):
-                _, y, singles, slots = rows[k]
+                y, singles, slots = rows[k]
                 model.learn(slots, np.repeat([1.0, PAIR_VALUE], [singles, len(slots) - singles]), y)
         w = model.weights(slice(None))
-        at = np.flatnonzero(w)
+        at = np.r_[np.flatnonzero(w[:-1]), 2**BITS]  # the intercept always, so that no row means nothing learnt
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(w[at])], ["slot", "weight"])
 
-    rows = sample.mapInArrow(shred, "y int, at long, singles int, slots array<int>").repartition(1).mapInArrow(learn, "slot long, weight double").toArrow()
+    ordered = sample.mapInArrow(shred, "y int, at double, singles int, slots array<int>").repartition(1).sortWithinPartitions("at", "y", "singles", "slots")
+    rows = ordered.mapInArrow(learn, "slot long, weight double").toArrow()
+    if not len(rows):
+        return {"slots": np.empty(0, np.int32), "values": np.empty(0), "bias": float(np.log(UNKNOWN / (1 - UNKNOWN)))}
     slots, values = rows.column(0).to_numpy(), rows.column(1).to_numpy()
     bias = values[slots == 2**BITS].sum() + shift
     return {"slots": slots[slots < 2**BITS].astype(np.int32), "values": values[slots < 2**BITS], "bias": float(bias)}
@@ -132,5 +146,5 @@ def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def reject_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.5) -> DataFrame:
     """The rows whose text scores under ``limit``, same columns."""
-    score = "_toxicity_score"
+    score = unused(docs, "toxicity_score")
     return with_score(docs, fit(docs, labels), out=score).where(F.col(score) < limit).select(*docs.columns)
