@@ -78,7 +78,7 @@ ORACLES: dict[str, str] = {
         s AS (
             SELECT q.vec_id AS query_id, c.vec_id,
                    CAST(list_sum(list_transform(range(1, len(q.x) + 1), lambda i: q.x[i] * c.x[i])) AS BIGINT) AS score
-            FROM v AS q JOIN v AS c ON c.vec_id <> q.vec_id
+            FROM v AS q JOIN v AS c ON c.vec_id <> q.vec_id AND len(c.x) = len(q.x)
             WHERE q.vec_id % 50 = 0),
         r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS n FROM s)
         SELECT query_id, CAST(n AS INTEGER) AS rank, vec_id, score FROM r WHERE n <= 5
@@ -86,7 +86,8 @@ ORACLES: dict[str, str] = {
     "op4_near_duplicates": r"""
         WITH RECURSIVE w AS (
             SELECT doc_id, list_filter(string_split_regex(
-                translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), lambda x: x <> '') AS t
+                translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-
+]+'), lambda x: x <> '') AS t
             FROM documents),
         g AS (
             SELECT doc_id, list_distinct(CASE WHEN len(t) = 0 OR t IS NULL THEN [] WHEN len(t) < 5 THEN [array_to_string(t, ' ')]

@@ -1,14 +1,19 @@
 """Exact top-k by inner product over an impact-ordered, score-at-a-time index.
 
-Vectors are quantised to floor(256 * x). The table is cut into index blocks and the stated queries into query
-blocks; a pair of blocks is one task group, so that memory is bounded by the two block sizes. In an index block
-every dimension has posting segments by descending quantised impact. A query visits segments by descending
-contribution and adds each segment's lower bound to its members; the difference between what the unseen and
-coarse impacts could still add and what is certain bounds the error. It stops only when the k-th best lower
+Vectors are quantised to floor(256 * x). The table is cut into index blocks; every row goes to one block, whatever its
+id or content, and every stated query visits every block. A task gets its rows ordered by block, index rows before
+queries, builds the block's index once and answers the queries as they stream by: memory is bounded by a block and a
+batch. In an index block every dimension has posting segments by descending quantised impact. A query visits segments
+by descending contribution and adds each segment's lower bound to its members; the difference between what the unseen
+and coarse impacts could still add and what is certain bounds the error. It stops only when the k-th best lower
 bound exceeds every possible score of the members left out; all members that could still belong are rescored exactly.
 
-Vectors that are null, or hold a null or non-finite component, take no part; repeated ids are separate rows, and a
-query skips candidates with its own id. Ties go to the smaller id.
+Vectors that are null, empty, or hold a null or non-finite component (also after multiplying by 256) take no part.
+Vectors of different lengths have no inner product and are never compared. Where products might leave 64 bits a query
+is scored in whole numbers of any size instead of the index; a score outside 64 bits counts as the nearest one
+inside. Repeated ids are separate rows and a query skips candidates with its own id; equal query rows count once, and
+queries of one id with different vectors have a ranking each. Ties go to the smaller id. Extra columns are not read;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -20,7 +25,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-INDEX_ROWS, QUERY_ROWS, LEVELS = 8_192, 512, 16
+INDEX_ROWS, LEVELS = 8_192, 16
+#: Largest sum of products that is left to 64-bit arithmetic.
+SAFE = 2.0**61
 
 
 class ImpactIndex:
@@ -77,49 +84,86 @@ class ImpactIndex:
         return rows, self.vectors[rows] @ q
 
 
-def quantised(vectors: DataFrame) -> DataFrame:
-    """(vec_id, x array<int>) of the usable vectors, floor(256 * component)."""
-    fine = F.col("embedding").isNotNull() & (F.size("embedding") > 0) & F.forall("embedding", lambda x: F.coalesce(~F.isnan(x.cast("double")) & (F.abs(x.cast("double")) < F.lit(float("inf"))), F.lit(False)))
-    return vectors.where(fine & F.col("vec_id").isNotNull()).select(F.col("vec_id").cast("long").alias("vec_id"), F.transform("embedding", lambda x: F.floor(x.cast("double") * 256).cast("int")).alias("x"))
+def whole(components: np.ndarray) -> np.ndarray:
+    """floor(256 * x) of every component, as doubles (exact: a product with a power of two, and whole numbers)."""
+    return np.floor(256.0 * components.astype(np.float64))
+
+
+class Block:
+    """The rows of one index block; the index over them is made when the first query needs it."""
+
+    def __init__(self, ids: np.ndarray, x: np.ndarray):
+        self.ids, self.x, self.index = ids, x, None
+        self.most = float(np.abs(x).max(initial=0.0))
+
+    def best(self, name: int, query: np.ndarray, k: int) -> tuple[np.ndarray, list[int]]:
+        """Ids and exact scores of the k best rows of another id."""
+        own = np.flatnonzero(self.ids == name)
+        size = float(np.abs(query).max(initial=0.0))
+        if max(self.most, 1.0) * max(size, 1.0) * len(query) < SAFE:
+            self.index = self.index or ImpactIndex(self.x)
+            rows, scores = self.index.search(query, k, own)
+            first = np.lexsort((self.ids[rows], -scores))[:k]
+            return self.ids[rows[first]], scores[first].tolist()
+        q = [int(v) for v in query.tolist()]
+        inside = lambda s: min(max(s, -(2**63)), 2**63 - 1)
+        scored = ((inside(sum(int(v) * w for v, w in zip(self.x[r].tolist(), q, strict=True))), int(self.ids[r])) for r in np.setdiff1d(np.arange(len(self.ids)), own))
+        first = sorted(scored, key=lambda x: (-x[0], x[1]))[:k]
+        return np.array([i for _, i in first], np.int64), [s for s, _ in first]
+
+
+def usable(vectors: DataFrame) -> DataFrame:
+    """(vec_id, x) of the vectors that take part; x holds the components as they are, as floats or doubles."""
+    kind = "array<float>" if vectors.schema["embedding"].dataType.simpleString() == "array<float>" else "array<double>"
+    x = F.col("embedding").cast(kind)
+    scaled = lambda v: v.cast("double") * 256
+    fine = F.size(x) > 0, F.forall(x, lambda v: F.coalesce(~F.isnan(v) & (F.abs(scaled(v)) < F.lit(float("inf"))), F.lit(False)))
+    return vectors.where(x.isNotNull() & fine[0] & fine[1] & F.col("vec_id").isNotNull()).select(F.col("vec_id").cast("long").alias("vec_id"), x.alias("x"))
 
 
 def search(index: DataFrame, queries: DataFrame, k: int = 5) -> DataFrame:
-    """Both tables (vec_id, x). Returns query_id, rank, vec_id, score: the k best other rows of every query."""
-    size = index.count()
-    asked = queries.count()
-    blocks, query_blocks = max(1, -(-size // INDEX_ROWS)), max(1, -(-asked // QUERY_ROWS))
-    cell = lambda n, salt: F.pmod(F.xxhash64("vec_id", F.lit(salt)), F.lit(n)).cast("int")
-    left = index.withColumn("ib", cell(blocks, 1)).withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))))
-    right = queries.dropDuplicates().withColumn("qb", cell(query_blocks, 2)).withColumn("ib", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-
-    def matrix(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-        x = table.column("x").combine_chunks()
-        return table.column("vec_id").to_numpy(), x.flatten().to_numpy().reshape(len(x), -1)
-
-    def run(here: pa.Table, asking: pa.Table) -> pa.Table:
-        out: dict[str, list] = {"query_id": [], "vec_id": [], "score": []}
-        if len(here) and len(asking):
-            ids, x = matrix(here)
-            qids, q = matrix(asking)
-            block = ImpactIndex(x)
-            where = {}
-            for row, name in enumerate(ids.tolist()):
-                where.setdefault(name, []).append(row)
-            for name, vector in zip(qids.tolist(), q, strict=True):
-                rows, scores = block.search(vector, k, np.array(where.get(name, []), np.int64))
-                best = np.lexsort((ids[rows], -scores))[:k]
-                out["query_id"] += [name] * len(best)
-                out["vec_id"] += ids[rows[best]].tolist()
-                out["score"] += scores[best].tolist()
-        return pa.table({c: pa.array(v, pa.int64()) for c, v in out.items()})
-
-    found = left.groupBy("ib", "qb").cogroup(right.groupBy("ib", "qb")).applyInArrow(run, "query_id long, vec_id long, score long")
+    """Both tables (vec_id, x) of ``usable``. Returns query_id, rank, vec_id, score: the k best other rows of every query."""
+    blocks = max(1, -(-index.count() // INDEX_ROWS))
+    dims = F.size("x").alias("dims")
+    place = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(blocks)).cast("int").alias("block")
+    rows = index.select(place, dims, F.lit(0).alias("side"), F.lit(0).cast("long").alias("asked"), "vec_id", "x")
+    asking = queries.dropDuplicates(["vec_id", "x"]).select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), dims, F.lit(1).alias("side"), F.xxhash64("vec_id", "x").alias("asked"), "vec_id", "x")
+    dealt = rows.unionByName(asking).repartitionById(blocks, "block").sortWithinPartitions("block", "dims", "side")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, parts, block = None, [], None
+        for batch in batches:
+            keys = np.stack([batch.column(c).to_numpy() for c in (0, 1, 2)])
+            cuts = np.r_[0, np.flatnonzero((np.diff(keys) != 0).any(axis=0)) + 1, batch.num_rows] if batch.num_rows else [0]
+            out: dict[str, list] = {"query_id": [], "asked": [], "vec_id": [], "score": []}
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                key, side = tuple(keys[:2, lo]), keys[2, lo]
+                ids = batch.column(4).slice(lo, hi - lo).to_numpy()
+                x = whole(batch.column(5).slice(lo, hi - lo).flatten().to_numpy()).reshape(hi - lo, int(key[1]))
+                if key != at:
+                    at, parts, block = key, [], None
+                if side == 0:
+                    parts.append((ids, x))
+                    continue
+                if block is None and parts:
+                    block, parts = Block(*(np.concatenate(p) for p in zip(*parts, strict=True))), []
+                if block is None:
+                    continue
+                for name, asked, query in zip(ids.tolist(), batch.column(3).slice(lo, hi - lo).to_pylist(), x, strict=True):
+                    found, scores = block.best(name, query, k)
+                    out["query_id"] += [name] * len(found)
+                    out["asked"] += [asked] * len(found)
+                    out["vec_id"] += found.tolist()
+                    out["score"] += scores
+            yield pa.RecordBatch.from_pydict({c: pa.array(v, pa.int64()) for c, v in out.items()})
+
+    found = dealt.mapInArrow(run, "query_id long, asked long, vec_id long, score long")
     # Each block sends at most k rows of a query; a group limit keeps k a task before the merge by query.
-    order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
+    order = Window.partitionBy("query_id", "asked").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
 def digest(embeddings: DataFrame, k: int = 5) -> DataFrame:
     """The stated queries (ids divisible by 50) against all rows."""
-    rows = quantised(embeddings)
+    rows = usable(embeddings)
     return search(rows, rows.where(F.col("vec_id") % 50 == 0), k)
