@@ -12,9 +12,11 @@ thousands of copies count as one node. Then, per bucket:
   little, however large the bucket. So no link between two components of a bucket is lost, and no bucket, partner
   or candidate is capped.
 
-Defined results: null or empty text has an empty set and no link; rows that share an id are one node; a null id
-takes part in no link, has a null component and is kept. Extra columns are ignored by ``classes`` and kept by
-``keep_one``. An empty table gives an empty result.
+Defined results: null or empty text has an empty set and no link, even beside another row of its id. Rows with a text
+that share an id are one node of ``classes``, so what either is linked with is one component; each row tells its own
+set size. A null id takes part in no link, has a null component and is kept. ``keep_one`` looks at texts and not at
+ids: of every group of linked texts one row stays, so two different texts under one id both stay, and a null id's row
+stays always. Extra columns are ignored by ``classes`` and kept by ``keep_one``. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -29,12 +31,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graphs import components
-from .shared import WordHashes, ascii_words, materialise, mix64, release, shingle_set
+from .shared import WordHashes, ascii_words, materialise, mix64, release, shingle_set, unused
 
 WIDTH, PERCENT = 5, 75
 #: A pair at the threshold of 0.75 shares no bucket with probability (1 - 0.75**5)**48 = 2e-6.
 BANDS, ROWS = 48, 5
 BINS = BANDS * ROWS
+#: Shingles that a task gathers before it hands them on (and the document that passes it).
+BATCH_SHINGLES = 200_000
 #: Sizes within this ratio form a class of the prefix filter.
 CLASS_WIDTH = 1.04
 
@@ -169,10 +173,22 @@ def residual_pairs(members: DataFrame, packs: DataFrame) -> DataFrame:
 
     def shred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo, open_ = WordHashes(), zstandard.ZstdDecompressor()
+
+        def table(rows: list[tuple[int, int, np.ndarray]]) -> pa.RecordBatch:
+            sizes = [len(got) for _, _, got in rows]
+            node, comp = (np.repeat(np.array([r[k] for r in rows], np.int64), sizes) for k in (0, 1))
+            shingles = np.concatenate([got for _, _, got in rows]).view(np.int64) if rows else np.empty(0, np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(node), pa.array(comp), pa.array(np.repeat(np.array(sizes, np.int32), sizes)), pa.array(shingles)], ["node", "comp", "n", "shingle"])
+
         for batch in batches:
+            rows, held = [], 0
             for node, comp, pack in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
-                got = shingle_set(open_.decompress(pack.as_py()).lower().split(), memo, WIDTH).view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(got), node)), pa.array(np.full(len(got), comp)), pa.array(np.full(len(got), len(got), np.int32)), pa.array(got)], ["node", "comp", "n", "shingle"])
+                rows.append((node, comp, shingle_set(open_.decompress(pack.as_py()).lower().split(), memo, WIDTH)))
+                held += len(rows[-1][2])
+                if held > BATCH_SHINGLES:
+                    yield table(rows)
+                    rows, held = [], 0
+            yield table(rows)
 
     each = members.join(packs, "node").select("node", "comp", "pack").mapInArrow(shred, "node long, comp long, n int, shingle long")
     each = materialise(each, "shingles")
@@ -196,6 +212,16 @@ def residual_pairs(members: DataFrame, packs: DataFrame) -> DataFrame:
     return x.join(y, meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
 
 
+def _one_id(usable: DataFrame, nodes: DataFrame) -> DataFrame | None:
+    """Edges (a, b) between the nodes of different texts that share an id; None where no id has two texts."""
+    several = usable.groupBy("doc_id").agg(F.min("fp").alias("lo"), F.max("fp").alias("hi")).where("lo < hi").select("doc_id")
+    if several.isEmpty():
+        return None
+    held = usable.join(several, "doc_id", "left_semi").select("doc_id", "fp").distinct().join(nodes, "fp")
+    first = held.groupBy("doc_id").agg(F.min("node").alias("a"))
+    return held.join(first, "doc_id").where("a <> node").select("a", F.col("node").alias("b")).distinct()
+
+
 def classes(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per input row."""
     sketch = materialise(sketches(docs), "sketches")
@@ -211,7 +237,9 @@ def classes(docs: DataFrame) -> DataFrame:
     hubs = scored.groupBy("bucket").agg(F.max(F.struct("central", (-F.col("node")).alias("minus"))).alias("x")).select("bucket", (-F.col("x.minus")).alias("hub"))
     pairs = materialise(scored.select("bucket", "node").join(hubs, "bucket").where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
     packs = materialise(packed_texts(docs).join(shared.select("node").distinct(), "node", "left_semi"), "texts")
-    labels = components(confirmed(pairs, packs))
+    links = confirmed(pairs, packs)
+    same = _one_id(usable, nodes)
+    labels = components(links if same is None else links.unionByName(same))
     members = materialise(_open_nodes(shared, labels), "open")
     if not members.isEmpty():
         more = materialise(confirmed(materialise(residual_pairs(members, packs), "pairs"), packs), "links")
@@ -225,12 +253,13 @@ def classes(docs: DataFrame) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The documents table with one document of each group; of rows that repeat a kept id, one stays."""
-    found = materialise(classes(docs), "classes")
-    gone = found.where("not kept").select("doc_id")
-    again = found.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    left = docs.join(gone.distinct(), "doc_id", "left_anti")
-    if again.isEmpty():
-        return left.select(*docs.columns)
-    once = left.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return left.join(again, "doc_id", "left_anti").select(*docs.columns).unionByName(once.select(*docs.columns))
+    """The documents table with one row of each group of linked texts: the one with the smallest id."""
+    repeated = docs.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1")
+    if repeated.isEmpty():
+        gone = classes(docs).where("not kept").select("doc_id")
+        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    row = unused(docs, "row")  # ids repeat: rows are numbered in the order of their ids, and the numbers compared
+    numbered = materialise(docs.orderBy(F.col("doc_id").asc_nulls_last()).withColumn(row, F.monotonically_increasing_id()), "numbered")
+    named = numbered.select(F.when(F.col("doc_id").isNotNull(), F.col(row)).alias("doc_id"), "text")
+    gone = classes(named).where("not kept").select(F.col("doc_id").alias(row))
+    return numbered.join(gone, row, "left_anti").select(*docs.columns)
