@@ -6,12 +6,17 @@ broadcast of proven size; a rarer word is encoded by the task that meets it, onc
 memory lasts. Either way ids go back by position. Decoding joins the sequence of ids with the vocabulary's pieces (fixed
 size, in every worker) by a columnar gather, and joins each text's pieces; it reads nothing but the ids.
 
-Null text encodes as the empty text; repeated rows and extra columns pass through.
+Words are split by a fast form of the default vocabulary's own normaliser and splitter, if the file has exactly those;
+any other file goes through the library's, and decodes by its own decoder if it has one.
+
+Null text encodes as the empty text and null ids decode to null; repeated rows and extra columns pass through, and a
+column named as an output (``n_tokens``, ``ids``, ``decoded``) is replaced. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -23,6 +28,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shared import materialise, unused
+
 TABLE_WORDS = 100_000
 MEMO_WORDS = 200_000
 #: Most bytes of pieces that one gather may make (a string array holds 2 GB).
@@ -43,12 +50,17 @@ class WordCodec:
     LETTERS = r"A-Za-zªµºÀ-ÖØ-öø-ɏ"
     NUMBERS = r"0-9²³¹¼-¾"
     SPLIT = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^\s{LETTERS}{NUMBERS}]+")
+    #: Fixed value: what the normaliser and splitter must hash to for the form above to stand for them.
+    KNOWN = "030f605e4f340b0458c72cba5c104920ded9b7910a25d9e82c455d4a8374b9a5"
     ODD = re.compile(r"[^\x00-\x1b\x20-ɏ‐-‧€]")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
+        parts = json.loads(self.tok.to_str())
+        self.plain = hashlib.sha256(json.dumps([parts.get(k) for k in ("normalizer", "pre_tokenizer")], sort_keys=True).encode()).hexdigest() == self.KNOWN
+        self.blanks = parts.get("decoder") is None
         self.special = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.size = self.tok.get_vocab_size(with_added_tokens=True)
@@ -72,7 +84,7 @@ class WordCodec:
     def _split(self, text: str) -> list[str]:
         """Within the plain range, composed and lower-cased text splits as the library would split it (white space
         only separates); any other text goes through the library's normaliser and splitter."""
-        if text.isascii() or is_normalized("NFC", text):
+        if self.plain and (text.isascii() or is_normalized("NFC", text)):
             low = text.lower()
             if not self.ODD.search(low):
                 return self.SPLIT.findall(low)
@@ -89,11 +101,15 @@ class WordCodec:
         return np.array(ids, "<u4").tobytes()
 
     def decode(self, ids: bytes) -> str:
-        """Ids -> pieces joined by one blank, as a vocabulary without a decoder is joined."""
+        """Ids -> pieces joined by one blank, as a vocabulary without a decoder is joined; else by the file's decoder."""
+        if not self.blanks:
+            return self.tok.decode(np.frombuffer(ids, "<u4").tolist(), skip_special_tokens=False)
         return " ".join([self.pieces[i] for i in np.frombuffer(ids, "<u4").tolist()])
 
     def decode_column(self, ids: list[bytes | None]) -> list[str | None]:
         """``decode`` of every entry, many at once; one too large for a gather is decoded alone."""
+        if not self.blanks:
+            return [None if x is None else self.decode(x) for x in ids]
         out: list[str | None] = []
         most, lo = DECODE_BYTES // self.longest, 0
         while lo < len(ids):
@@ -143,8 +159,6 @@ def count_words(docs: DataFrame, path: str) -> DataFrame:
 
 def word_table(docs: DataFrame, path: str, table_words: int = TABLE_WORDS) -> DataFrame:
     """(word, n, ids): the frequent words, each encoded once. At most ``table_words`` rows, since counts add up to the total."""
-    from .shared import materialise
-
     counts = materialise(count_words(docs, path), "words")
     total = counts.agg(F.sum("n")).first()[0] or 0
 
@@ -194,7 +208,7 @@ def _per_text(docs: DataFrame, keep: list[str], path: str, table_words: int, col
                 new = [pa.array([m[k] for m in made], kind) for k, (_, _, kind) in enumerate(columns)]
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], *new], [*keep, *(c[0] for c in columns)])
 
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, fields)
+    return docs.select(*keep, F.col("text").alias(unused(docs, "whole"))).mapInArrow(run, fields)
 
 
 def encode(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
