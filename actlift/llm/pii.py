@@ -1,7 +1,7 @@
 """Personal data: expressions propose spans, checksums confirm them, nearby words adjust the score.
 
-DataFrame functions only. Null or empty text gives no spans; repeated rows are scored alike; any extra
-columns pass through ``find_pii`` untouched.
+DataFrame functions only. Null or empty text gives no spans; repeated rows are scored alike; extra columns pass
+through, one named as the output is replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import let, regex_spans
+from .shared import cut_spans, let, regex_spans, unused
 
 #: The expressions of the contract. Possessive loops give the same matches as the greedy ones
 #: there (no loop is followed by anything it could give back) and run in linear time without recursion.
@@ -130,11 +130,12 @@ def find_pii(df: DataFrame, text: str = "text", out: str = "pii") -> DataFrame:
 
 
 def redact_pii(df: DataFrame, text: str = "text", out: str = "text") -> DataFrame:
-    """Replace every e-mail, address, card-like and phone-like match by its kind in angle brackets."""
-    done = F.coalesce(F.col(text), F.lit(""))
-    for kind, pattern in (("email", EMAIL), ("phone", PHONE), ("card", CARD), ("ip", IP)):
-        done = F.regexp_replace(done, pattern, f"<{kind}>")
-    return df.withColumn(out, done)
+    """Replace every span that ``find_pii`` confirms by its kind in angle brackets; of spans that overlap the first
+    one's kind stands for all. Null text becomes empty; every other column stays."""
+    spans = unused(df, "spans")
+    found = find_pii(df, text, spans)
+    by_place = F.array_sort(F.transform(spans, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind"))))
+    return found.withColumn(out, cut_spans(F.coalesce(F.col(text), F.lit("")), by_place)).drop(spans)
 
 
 def span_text(spans: Column) -> Column:
