@@ -1,8 +1,12 @@
-"""Secret scans: expressions propose candidates; how many owners share a candidate tells copied examples
-from live-looking credentials of one owner.
+"""Secret scans: expressions propose candidates; how many owners, and repositories of theirs, share a candidate tells
+copied examples from live-looking credentials of one owner.
 
-DataFrame functions only. Null or empty text has no candidate; a null owner counts as one owner of its own;
-repeated rows keep their own result; extra columns pass through ``find_secrets``.
+A repository is named by its owner and its own key (two owners' repositories of one name are two). For the table of
+documents the owner is the source, and a document is a repository of its own.
+
+DataFrame functions only. Null or empty text has no candidate; a null owner counts as one owner of its own, a null
+repository as one of its owner's; repeated rows keep their own result; extra columns pass through, one named as an
+output is replaced; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -10,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import materialise, regex_spans
+from .shared import cut_spans, materialise, regex_spans
 
 #: The expressions of the contract (the added kinds are ours). A minimum length replaces the filter
 #: on whole runs where both give the same matches; `assign` keeps its filter, since a short value still consumes.
@@ -43,10 +47,11 @@ def find_secrets(df: DataFrame, text: str = "text", out: str = "secrets") -> Dat
 
 
 def ownership(candidates: DataFrame) -> DataFrame:
-    """Rows (hash, owner, doc) -> per hash: distinct owners, occurrences. Both groupings combine before they
-    shuffle, so a candidate held by a third of all rows reaches its reducer as one row per task and owner."""
-    by_owner = candidates.groupBy("hash", "owner").agg(F.count("*").alias("seen"))
-    return by_owner.groupBy("hash").agg(F.count("*").alias("owners"), F.sum("seen").alias("seen"))
+    """Rows (hash, owner, repo) -> per hash: distinct owners, distinct repositories, occurrences. Every grouping combines
+    before it shuffles, so a candidate held by a third of all rows reaches no task as a group."""
+    by_repo = candidates.groupBy("hash", "owner", "repo").agg(F.count("*").alias("seen"))
+    by_owner = by_repo.groupBy("hash", "owner").agg(F.count("*").alias("repos"), F.sum("seen").alias("seen"))
+    return by_owner.groupBy("hash").agg(F.count("*").alias("owners"), F.sum("repos").alias("repos"), F.sum("seen").alias("seen"))
 
 
 def _hashes(spans: Column) -> Column:
@@ -54,50 +59,47 @@ def _hashes(spans: Column) -> Column:
 
 
 def _judged(found: DataFrame) -> DataFrame:
-    """rid, n_live, n_example, max_owners, live (hashes of the live candidates) for the rows that have candidates.
+    """rid, n_live, n_example, max_owners, max_repos, live (hashes of the live candidates) for the rows that have candidates.
 
     The join back on the hash may be skewed; it feeds a sum by row, so AQE may split it.
     """
-    each = found.where(F.size("hashes") > 0).select("rid", F.coalesce("owner", F.lit("")).alias("owner"), F.explode(F.arrays_zip("hashes", "suspect")).alias("c")).select("rid", "owner", F.col("c.hashes").alias("hash"), F.col("c.suspect").alias("suspect"))
+    each = found.where(F.size("hashes") > 0).select("rid", F.coalesce("owner", F.lit("")).alias("owner"), F.coalesce("repo", F.lit("")).alias("repo"), F.explode(F.arrays_zip("hashes", "suspect")).alias("c")).select("rid", "owner", "repo", F.col("c.hashes").alias("hash"), F.col("c.suspect").alias("suspect"))
     judged = each.select("rid", "hash", "suspect").join(ownership(each), "hash")
     live = (F.col("owners") < EXAMPLE_OWNERS) & F.col("suspect")
-    return judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"), F.collect_set(F.when(live, F.col("hash"))).alias("live"))
+    return judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"), F.max("repos").alias("max_repos"), F.collect_set(F.when(live, F.col("hash"))).alias("live"))
 
 
-def _found(docs: DataFrame, owner: str, text: str = "text") -> DataFrame:
+def _found(docs: DataFrame, owner: str, repo: str, text: str = "text") -> DataFrame:
     """The table with secrets, their hashes, whether each looks real, and a row number that keeps repeated ids apart."""
-    found = find_secrets(docs.withColumn("owner", F.col(owner)), text)
+    found = find_secrets(docs.withColumns({"owner": F.col(owner).cast("string"), "repo": F.col(repo).cast("string")}), text)
     return found.withColumn("hashes", _hashes(F.col("secrets"))).withColumn("suspect", F.transform("secrets", lambda x: ~x["value"].rlike(PLACEHOLDER))).withColumn("rid", F.monotonically_increasing_id())
 
 
-def scan(docs: DataFrame, key: list[str], owner: str = "source") -> DataFrame:
-    """``key`` columns plus secrets, n_live, n_example, max_owners: one row per input row, judged over the whole
+def scan(docs: DataFrame, key: list[str], owner: str = "source", repo: str = "doc_id") -> DataFrame:
+    """``key`` columns plus secrets, n_live, n_example, max_owners, max_repos: one row per input row, judged over the whole
     table. The text is read once; candidates are written in the shared folder."""
-    found = materialise(_found(docs.select(*key, *{owner, "text"} - set(key)), owner).select(*key, "owner", "secrets", "hashes", "suspect", "rid"), "secrets")
+    held = [F.col(c).alias(f"k_{c}") for c in key]
+    slim = docs.select(*held, F.col(owner).alias("by"), F.col(repo).alias("within"), F.col("text").alias("text"))
+    found = materialise(_found(slim, "by", "within").select(*[f"k_{c}" for c in key], "owner", "repo", "secrets", "hashes", "suspect", "rid"), "secrets")
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long").alias(c)
-    return found.join(_judged(found), "rid", "left").select(*key, "secrets", zero("n_live"), zero("n_example"), zero("max_owners"))
+    return found.join(_judged(found), "rid", "left").select(*[F.col(f"k_{c}").alias(c) for c in key], "secrets", zero("n_live"), zero("n_example"), zero("max_owners"), zero("max_repos"))
 
 
-def redact_live(docs: DataFrame, owner: str = "source") -> DataFrame:
-    """The same rows and columns, live-looking credentials replaced by their kind in angle brackets, n_chars renewed.
+def redact_live(docs: DataFrame, owner: str = "source", repo: str = "doc_id") -> DataFrame:
+    """The same rows and columns; live-looking credentials are replaced by their kind in angle brackets, and n_chars is
+    renewed in the rows where one was.
 
     Rows without a candidate pass through without a join."""
     names, text = docs.columns, F.col("d_text")
-    found = materialise(_found(docs.select(*[F.col(c).alias(f"d_{c}") for c in names]), f"d_{owner}", "d_text"), "secrets")
+    found = materialise(_found(docs.select(*[F.col(c).alias(f"d_{c}") for c in names]), f"d_{owner}", f"d_{repo}", "d_text"), "secrets")
     plain = found.where(F.size("secrets") == 0).select(*[F.col(f"d_{c}").alias(c) for c in names])
     held = found.where(F.size("secrets") > 0).join(_judged(found), "rid", "left")
     marked = F.filter(F.arrays_zip("secrets", "hashes"), lambda x: F.array_contains("live", x["hashes"]))
 
-    def cut(acc: Column, x: Column) -> Column:
-        s, e, kind = x["secrets"]["s"], x["secrets"]["e"], x["secrets"]["kind"]
-        before = F.substring(text, acc["at"] + 1, F.greatest(s - acc["at"], F.lit(0)))
-        longer = F.struct(e.alias("at"), F.concat(acc["parts"], F.array(before, F.concat(F.lit("<"), kind, F.lit(">")))).alias("parts"))
-        return F.when(e <= acc["at"], acc).otherwise(longer)
-
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("parts"))
-    clean = F.aggregate(marked, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
-    fresh = held.withColumn("clean", F.when(F.col("n_live") > 0, clean).otherwise(text))
-    swap = {"text": F.col("clean"), "n_chars": F.length("clean").cast("long")}
+    fresh = held.withColumn("clean", F.when(F.col("n_live") > 0, cut_spans(text, F.transform(marked, lambda x: x["secrets"]))).otherwise(text))
+    swap = {"text": F.col("clean")}
+    if "n_chars" in names:
+        swap["n_chars"] = F.when(F.col("n_live") > 0, F.length("clean").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("d_n_chars"))
     changed = fresh.select(*[swap.get(c, F.col(f"d_{c}")).alias(c) for c in names])
     return plain.unionByName(changed)
 
@@ -111,4 +113,4 @@ def digest(docs: DataFrame) -> DataFrame:
     out = scan(docs, ["doc_id"])
     count = lambda k: F.size(F.filter("secrets", lambda x: x["kind"] == k)).cast("long").alias(f"n_{k}")
     base = F.filter("secrets", lambda x: x["kind"].isin(*BASE_KINDS))
-    return out.select("doc_id", *[count(k) for k in BASE_KINDS], F.sha2(span_text(base).cast("binary"), 256).alias("base_sha256"), span_text(F.col("secrets")).alias("spans"), "n_live", "n_example", "max_owners")
+    return out.select("doc_id", *[count(k) for k in BASE_KINDS], F.sha2(span_text(base).cast("binary"), 256).alias("base_sha256"), span_text(F.col("secrets")).alias("spans"), "n_live", "n_example", "max_owners", "max_repos")
