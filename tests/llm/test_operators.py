@@ -310,7 +310,7 @@ def test_reordered_passages_are_found_and_clean_documents_stay(spark):
     assert left.columns == docs.columns
     assert left.count() == len(texts) - 2
     assert decontaminate.digest(docs, bench.where("false")).where("contaminated").count() == 0
-    assert sum(len(b.items) for b in decontaminate.blocks(bench, 40)) == 3
+    assert sum(len(b.items) for b, _ in decontaminate.blocks(bench, 40)) == 3
 
 
 # --- search ----------------------------------------------------------------------------------------------------------
@@ -318,7 +318,6 @@ def test_reordered_passages_are_found_and_clean_documents_stay(spark):
 
 def test_topk_is_exact_with_ties_and_odd_vectors(spark, monkeypatch):
     monkeypatch.setattr(topk, "INDEX_ROWS", 90)
-    monkeypatch.setattr(topk, "QUERY_ROWS", 3)
     rng = np.random.default_rng(1)
     x = rng.normal(size=(400, 6)).round(1)
     x[200:240] = x[100]
