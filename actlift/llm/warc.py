@@ -30,6 +30,8 @@ MAGIC = b"\x1f\x8b\x08"
 #: An empty gzip member (fixed value of the format).
 EMPTY_MEMBER = bytes.fromhex("1f8b08000000000000ff03000000000000000000")
 RANGE_BYTES = 4 << 20
+#: Most tasks of a read; beyond so many ranges a task reads several, one after the other.
+READ_TASKS = 100_000
 DATE = "2024-01-01T00:00:00Z"
 SCHEMA = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary, archive string, member_start long"
 
@@ -186,10 +188,14 @@ def records_in(path: str, start: int, end: int, size: int) -> Iterator[dict]:
 
 
 def read_archives(spark: SparkSession, path: str, range_bytes: int = RANGE_BYTES) -> DataFrame:
-    """All response and revisit records under ``path``; the list of files comes from Spark, without their content."""
+    """All response and revisit records under ``path``; the list of files comes from Spark, without their content.
+
+    Ranges are dealt in turn to a stated number of tasks, which adaptive execution does not merge again."""
     files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "length").where("length > 0")
     step = F.lit(range_bytes).cast("long")
-    ranges = files.select("path", "length", F.explode(F.sequence(F.lit(0).cast("long"), F.col("length") - 1, step)).alias("start")).repartition("path", "start")
+    count = files.agg(F.sum(F.ceil(F.col("length") / step))).first()[0] or 0
+    tasks = int(min(max(count, 1), READ_TASKS))
+    ranges = files.select("path", "length", F.explode(F.sequence(F.lit(0).cast("long"), F.col("length") - 1, step)).alias("start")).repartition(tasks)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.int64()), ("payload", pa.binary()), ("archive", pa.string()), ("member_start", pa.int64())])
