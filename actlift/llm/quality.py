@@ -5,7 +5,8 @@ The cosine features approximate a Gaussian kernel over standardised statistics.
 held-out fold counts: each task adds up its part of the normal equations, and the parts are summed by matrix
 row, so what reaches the driver has a fixed size. Calibration pools adjacent violators over a fixed grid of raw
 scores. Null and empty texts have statistics too (all zero) and are scored like any other row. Without labelled
-rows every score is 0.5.
+rows every score is 0.5. Repeated rows are scored alike, a label that repeats counts as often; ``with_statistics``
+keeps extra columns and replaces one named ``stats``. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -79,6 +80,8 @@ def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
+    if not len(column):
+        return np.zeros((0, STATISTICS))
     return column.values.to_numpy(zero_copy_only=False)[column.offsets[0].as_py() : column.offsets[-1].as_py()].reshape(len(column), -1)
 
 
@@ -107,16 +110,18 @@ def _summed(rows: DataFrame, part, width: int) -> np.ndarray:
 
 
 def isotonic(total: np.ndarray, good: np.ndarray) -> np.ndarray:
-    """Pool adjacent violators over grid cells: a non-decreasing rate for every cell, empty cells included."""
+    """Isotonic regression over grid cells by pooling adjacent violators: every cell of a block has the block's mean.
+    Empty cells between two blocks lie on the line between them, those outside have the nearest block's mean."""
     blocks: list[list[float]] = []
     for k in np.flatnonzero(total):
-        blocks.append([good[k], total[k], k])
+        blocks.append([good[k], total[k], k, k])
         while len(blocks) > 1 and blocks[-2][0] * blocks[-1][1] >= blocks[-1][0] * blocks[-2][1]:
-            g, t, k2 = blocks.pop()
-            blocks[-1] = [blocks[-1][0] + g, blocks[-1][1] + t, k2]
+            g, t, _, last = blocks.pop()
+            blocks[-1] = [blocks[-1][0] + g, blocks[-1][1] + t, blocks[-1][2], last]
     if not blocks:
         return np.full(len(total), 0.5)
-    return np.interp(np.arange(len(total)), [b[2] for b in blocks], [(b[0] + 0.5 * b[0] / b[1]) / (b[1] + 0.5) for b in blocks])
+    ends = np.array([[b[2], b[3]] for b in blocks]).ravel()
+    return np.interp(np.arange(len(total)), ends, np.repeat([b[0] / b[1] for b in blocks], 2))
 
 
 def cell_of(raw: np.ndarray) -> np.ndarray:
@@ -125,8 +130,13 @@ def cell_of(raw: np.ndarray) -> np.ndarray:
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "quality") -> dict:
     """Centre and scale of the statistics, ridge weights, calibrated rate of each grid cell."""
+    return fit_statistics(with_statistics(docs.select("doc_id", "text")), labels, label)
+
+
+def fit_statistics(stats: DataFrame, labels: DataFrame, label: str = "quality") -> dict:
+    """``fit`` from rows (doc_id, stats)."""
     known = labels.where((crc_mod("doc_id", 5) != 0) & F.col(label).isin(0, 1)).select("doc_id", F.col(label).cast("int").alias("y"))
-    rows = materialise(with_statistics(docs.select("doc_id", "text")).join(known, "doc_id").select("y", "stats"), "quality-rows")
+    rows = materialise(stats.select("doc_id", "stats").join(known, "doc_id").select("y", "stats"), "quality-rows")
     moments = _summed(rows, lambda s, y: np.vstack([np.full(STATISTICS, len(s)), s.sum(0), (s * s).sum(0)]), 3)
     n = moments[0, 0]
     if not n:
@@ -153,18 +163,25 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality") -> dict:
 
 def predict(docs: DataFrame, model: dict) -> DataFrame:
     """doc_id, held_out, score, predicted for every row."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    return predict_statistics(with_statistics(docs.select("doc_id", "text")), model)
+
+
+def predict_statistics(stats: DataFrame, model: dict) -> DataFrame:
+    """``predict`` from rows (doc_id, stats)."""
+    shared = stats.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            stats = np.array([statistics(t.as_py()) for t in batch.column(2)]).reshape(batch.num_rows, STATISTICS)
-            score = m["rate"][cell_of(fourier(stats, m["centre"], m["scale"]) @ m["weights"])]
+            rows = _matrix(batch.column(2)).reshape(batch.num_rows, STATISTICS)
+            score = m["rate"][cell_of(fourier(rows, m["centre"], m["scale"]) @ m["weights"])]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(score, pa.float64()), pa.array((score >= 0.3).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
-    slim = docs.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), "text")
+    slim = stats.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), "stats")
     return slim.mapInArrow(run, f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, held_out boolean, score double, predicted int")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    return predict(docs, fit(docs, labels))
+    """Statistics of each text are made once and written; fitting and scoring read them."""
+    stats = materialise(with_statistics(docs.select("doc_id", "text")), "quality-statistics")
+    return predict_statistics(stats, fit_statistics(stats, labels))
