@@ -88,3 +88,19 @@ def base_aware_sum(hist: list[int] | tuple, u: int, mu: int, s1: int) -> float:
         if size >= room:
             best = max(best, total / (size + s1))
     return best
+
+
+def base_aware_mean(hist: list[Column], u: int, mu: int, s1: int) -> Column:
+    """``base_aware_sum`` as one expression over the histogram's columns."""
+    lowest = max(mu, s1, 1)
+    zero, room = F.lit(0).cast("long"), F.lit(lowest - s1).cast("long")
+    rest = [F.greatest(h - s1, zero) if v == u else h for v, h in enumerate(hist)]
+    total, above = zero, zero
+    for v in range(len(rest) - 1, -1, -1):
+        total = total + F.least(rest[v], F.greatest(room - above, zero)) * (v - u)
+        above = above + rest[v]
+    means, size, sums = [total.cast("double") / F.lit(float(lowest))], zero, zero
+    for v in range(len(rest) - 1, u, -1):
+        size, sums = size + rest[v], sums + rest[v] * (v - u)
+        means.append(F.when((size >= room) & (size + s1 > 0), sums.cast("double") / (size + s1).cast("double")))
+    return F.greatest(*means) if len(means) > 1 else means[0]

@@ -7,7 +7,7 @@ from dataclasses import replace
 from fractions import Fraction
 from itertools import combinations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import measures as ms
@@ -127,11 +127,35 @@ def global_gain(cases: DataFrame) -> DataFrame:
 
 
 def decision_tree_rules(cases: DataFrame, features: Sequence[str], depth: int = 3) -> DataFrame:
-    """Leaves of a classification tree for high utility: populations without any notion of an action."""
+    """Leaves of a classification tree for high utility, each as a rule over the features: populations without any notion
+    of an action. A missing value counts as -1, as the learner sees it."""
     from pyspark.ml.classification import DecisionTreeClassifier
     from pyspark.ml.feature import VectorAssembler
 
     rows = cases.na.fill(-1, list(features)).select(*features, (F.col("u") >= 4).cast("double").alias("label"))
     vectors = VectorAssembler(inputCols=list(features), outputCol="x").transform(rows)
     tree = DecisionTreeClassifier(featuresCol="x", labelCol="label", maxDepth=depth, seed=1).fit(vectors)
-    return tree.transform(vectors).groupBy(F.col("rawPrediction").cast("string").alias("leaf")).agg(F.count("*").alias("cases"), F.round(F.avg("label"), 6).alias("high_share"))
+
+    def leaves(node, bounds: dict[str, tuple[float, float]]) -> list[dict[str, tuple[float, float]]]:
+        if node.numDescendants() == 0:
+            return [bounds]
+        name, cut = features[node.split().featureIndex()], node.split().threshold()
+        low, high = bounds.get(name, (float("-inf"), float("inf")))
+        return leaves(node.leftChild(), bounds | {name: (low, min(high, cut))}) + leaves(node.rightChild(), bounds | {name: (max(low, cut), high)})
+
+    def rule(bounds: dict[str, tuple[float, float]]) -> tuple[str, Column]:
+        texts, holds = [], F.lit(True)
+        for name in (n for n in features if n in bounds):
+            low, high = bounds[name]
+            if low > float("-inf"):
+                texts.append(f"{name} > {low:g}")
+                holds = holds & (F.col(name) > low)
+            if high < float("inf"):
+                texts.append(f"{name} <= {high:g}")
+                holds = holds & (F.col(name) <= high)
+        return " and ".join(texts) or "all cases", holds
+
+    which = None
+    for text, holds in map(rule, leaves(tree._call_java("rootNode"), {})):
+        which = F.when(holds, F.lit(text)) if which is None else which.when(holds, F.lit(text))
+    return rows.groupBy(which.alias("rule")).agg(F.count("*").alias("cases"), F.round(F.avg("label"), 6).alias("high_share"))

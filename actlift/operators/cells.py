@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.measures import level_sums
@@ -84,3 +84,32 @@ def cuboids(cells: DataFrame, features: Sequence[str], subsets: Sequence[int], l
     for j, f in enumerate(features):
         keep = keep & (F.col(f).isNotNull() | (F.col("subset").bitwiseAND(F.lit(1 << j)) == 0))
     return out.where(keep)
+
+
+#: So many of a box's last features are matched by equal values, the rest by ranges.
+KEYED = 3
+
+
+def box_pairs(boxes: DataFrame, counts: DataFrame, features: Sequence[str], level: int, small: bool = False) -> DataFrame:
+    """Boxes (alias ``p``: subset, l_0, h_0, ... null outside the subset), all of ``level`` features, beside the rows of
+    ``counts`` (alias ``c``, as ``cuboids`` makes them) that lie inside.
+
+    The ranges of a box's last features are spread out into values, so that the join is one of equal keys (feature set
+    and values): a set has d**KEYED keys, none is hot, and only the features before them are compared as ranges.
+    ``small`` says that counts is known to fit a task.
+    """
+    m, wide = len(features), min(level, KEYED)
+    ranges = F.filter(F.array(*[F.when(F.col(f"l_{j}").isNotNull(), F.struct(F.col(f"l_{j}").alias("l"), F.col(f"h_{j}").alias("h"))) for j in range(m)]), lambda x: x.isNotNull())
+    spread = F.aggregate(F.slice(ranges, level - wide + 1, wide), F.array(F.lit(0).cast("long")), lambda acc, r: F.flatten(F.transform(acc, lambda a: F.transform(F.sequence(r["l"], r["h"]), lambda v: _joined(a, v)))))
+    held = F.filter(F.array(*[F.col(f) for f in features]), lambda x: x.isNotNull())
+    code = F.aggregate(F.slice(held, level - wide + 1, wide), F.lit(0).cast("long"), _joined)
+    left, right = boxes.withColumn("code", F.explode(spread)).alias("p"), counts.withColumn("code", code)
+    on = (F.col("p.subset") == F.col("c.subset")) & (F.col("p.code") == F.col("c.code"))
+    for j, f in enumerate(features if level > wide else ()):
+        on = on & (F.col(f"p.l_{j}").isNull() | F.col(f"c.{f}").between(F.col(f"p.l_{j}"), F.col(f"p.h_{j}")))
+    return left.join((F.broadcast(right) if small else right).alias("c"), on)
+
+
+def _joined(code: Column, value: Column) -> Column:
+    """One more small whole number in a key."""
+    return code * 4096 + (value + 2048)

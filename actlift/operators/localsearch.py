@@ -115,6 +115,7 @@ class Search:
         self.high = [max((i.h for i, _ in g), default=0) for g in self.by_feature]
         self.stats, self.best = Stats(), TopK(limits.top_k, limits.cutoff)
         self.whole = np.arange(len(u))
+        self.firsts: dict[int, dict[int, tuple]] = {}
 
     def table(self, rows: np.ndarray, feature: int) -> np.ndarray:
         """Counts by value (from -1) and utility."""
@@ -222,11 +223,26 @@ class Search:
             for _ in self.children(1, feature, self.whole, self.whole, 0, 0, alive, []):
                 pass
             return
-        item, text = next((i, t) for g in self.by_feature for i, t in g if i.id == first)
-        quiet, self.stats, kept, self.best = self.stats, Stats(), self.best, TopK(self.lim.top_k, self.best.cutoff)
-        state = next((x for x in self.children(1, item.feature, self.whole, self.whole, 0, 0, alive, []) if x[0].id == first), None)
-        self.stats, self.best = quiet, kept
+        state = self.first_states(alive).get(first)
         if state is None:
             return
-        model, base = self.narrow(self.whole, self.whole, item.feature, item)
-        self.expand_with(1, feature, model, base, state[1], state[2], state[3], state[4])
+        model, base = self.narrow(self.whole, self.whole, state[0].feature, state[0])
+        self.expand_with(1, feature, model, base, *state[1:])
+
+    def first_states(self, alive: list[int]) -> dict[int, tuple]:
+        """The children of the root that are worth expanding, by item: judged once, neither counted nor emitted here."""
+        if not self.firsts:
+            quiet, self.stats, kept, self.best = self.stats, Stats(), self.best, TopK(self.lim.top_k, self.best.cutoff)
+            for j in range(self.features):
+                self.firsts[j] = {x[0].id: x for x in self.children(1, j, self.whole, self.whole, 0, 0, alive, [])}
+            self.stats, self.best = quiet, kept
+        return {k: x for states in self.firsts.values() for k, x in states.items()}
+
+    def promise(self, alive: list[int]) -> dict[int, float]:
+        """For every first item worth expanding, the most that any pattern below it can gain."""
+        out = {}
+        for name, (item, _, _, left, _) in self.first_states(alive).items():
+            counts = self.table(self.whole, item.feature)
+            hist = counts[item.l + 1 : item.h + 2].sum(axis=0)
+            out[name] = max(float(upper_gain(hist, u, self.lim)) for u in left)
+        return out

@@ -20,11 +20,11 @@ from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import measures as ms
-from ..sources.scratch import written
+from ..sources.scratch import release, written
 from . import cells as cell_ops
 from . import items as item_ops
 from .influence import InfluenceMatrix
@@ -53,7 +53,8 @@ class MineConfig:
     enumerate: str = "patterns"
     compaction: str = "auto"
     max_task_cells: int = 2_000_000
-    max_frontier: int = 5_000_000
+    max_task_bytes: int = 128 << 20
+    max_block: int = 5_000_000
     broadcast_rows: int = 200_000
 
     def report(self) -> MineConfig:
@@ -108,17 +109,18 @@ def mine_patterns(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig = M
     shape = cells.agg(F.count("*"), F.sum("w")).first()
     n_cells, n = int(shape[0]), int(shape[1] or 0)
     lim = limits_of(cfg, n, k)
-    counting = cfg.counting
+    counting, fits = cfg.counting, n_cells <= cfg.max_task_cells and n_cells * (len(order) + 9) <= cfg.max_task_bytes
     if counting == "auto":
-        counting = "subtree" if n_cells <= cfg.max_task_cells and cfg.enumerate == "patterns" else "cuboid"
+        counting = "subtree" if fits and cfg.enumerate == "patterns" else "cuboid"
     if not n:
         found, stats = cells.sparkSession.createDataFrame([], PATTERN_FIELDS), Stats()
     elif counting == "subtree":
-        if n_cells > cfg.max_task_cells:
-            raise ValueError(f"{n_cells} cells exceed max_task_cells={cfg.max_task_cells}; use counting='cuboid'")
+        if not fits:
+            raise ValueError(f"{n_cells} cells of {len(order) + 9} bytes exceed max_task_cells={cfg.max_task_cells} or max_task_bytes={cfg.max_task_bytes}; use counting='cuboid'")
         found, stats = _subtrees(cells, order, items, matrix, lim)
     else:
         found, stats = _levels(cells, order, items, matrix, lim, cfg, counting)
+    release(cells)
     patterns = with_measures(found, n)
     if k is not None:
         patterns = patterns.orderBy(*total_order()).limit(k)
@@ -143,40 +145,52 @@ def _subtrees(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item]
     alive = root.alive_at_root()
     for j in range(len(order) if lim.max_length is None or lim.max_length >= 1 else 0):
         root.run_unit(None, j, alive)
-    units = [(item.id, j) for item in items for j in range(item.feature + 1, len(order))]
     stats, rows = root.stats, [r for _, r in root.best.heap]
-    if lim.top_k:
-        lim = replace(lim, cutoff=root.best.cutoff)
-    if lim.max_length is None or lim.max_length >= 2:
-        # Low first items have the largest subtrees: dealing the units round robin spreads them.
-        slots = max(1, min(len(units), 3 * spark.sparkContext.defaultParallelism))
-        dealt = spark.createDataFrame([(n % slots, a, b) for n, (a, b) in enumerate(units)] or [(0, None, None)], "slot int, first int, feature int").where("first is not null")
-        shared = spark.sparkContext.broadcast((values, u, w, items, texts, matrix, lim, alive))
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            v, uu, ww, its, txt, mat, limits, live = shared.value
-            search = Search(v, uu, ww, its, txt, lambda m: item_ops.action_text(mat, m), limits)
-            for batch in batches:
-                for one, feature in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                    search.run_unit(one, feature, live)
-                    if limits.top_k is None and len(search.best.heap) > 20_000:
-                        yield _pattern_batch([r for _, r in search.best.heap])
-                        search.best.heap.clear()
-            yield _pattern_batch([r for _, r in search.best.heap])
-            counts = [(f"#{name}", level, 0, "", n, 0, 0) for level, row in search.stats.rows.items() for name, n in row.items()]
-            yield _pattern_batch(counts)
-
-        out = written(dealt.repartitionByRange(slots, "slot").mapInArrow(run, PATTERN_FIELDS), "patterns")
+    promise = root.promise(alive) if lim.max_length is None or lim.max_length >= 2 else {}
+    # Low first items have the largest subtrees; for the k best, the most promising first items raise the cutoff soonest.
+    firsts = sorted((i for i in items if i.id in promise), key=lambda i: (-promise[i.id] if lim.top_k else 0, i.id))
+    units = [(item.id, j) for item in firsts for j in range(item.feature + 1, len(order))]
+    found = spark.createDataFrame(rows, PATTERN_FIELDS)
+    slots = max(1, 3 * spark.sparkContext.defaultParallelism)
+    lim = replace(lim, cutoff=root.best.cutoff) if lim.top_k else lim
+    # One round for all patterns; for the k best a first round of the most promising units, whose cutoff all later tasks share.
+    rounds = [units[:slots], units[slots:]] if lim.top_k and lim.prune_topk else [units]
+    for some in rounds:
+        if not some:
+            continue
+        out = _searched(spark, some, slots, (values, u, w, items, texts, matrix, lim, alive))
         for r in out.where("pattern_key like '#%'").groupBy("pattern_key", "u").agg(F.sum("base_cnt").alias("n")).collect():
             stats.add(r["u"], r["pattern_key"][1:], r["n"])
-        found = out.where("pattern_key not like '#%'")
-    else:
-        found = spark.createDataFrame([], PATTERN_FIELDS)
-    if rows:
-        found = found.unionByName(spark.createDataFrame(rows, PATTERN_FIELDS))
+        found = found.unionByName(out.where("pattern_key not like '#%'"))
+        if lim.top_k and some is not rounds[-1]:
+            best = with_measures(found, lim.n_cases).orderBy(*total_order()).limit(lim.top_k).agg(F.count("*"), F.min("ad")).first()
+            if best[0] == lim.top_k:
+                lim = replace(lim, cutoff=max(lim.cutoff, float(best[1])))
     return found, stats
 
 
+def _searched(spark: SparkSession, units: list[tuple[int, int]], slots: int, shared_state: tuple) -> DataFrame:
+    """The patterns that the units find, and the tallies as rows with a key that begins with #."""
+    slots = min(slots, len(units))
+    dealt = spark.createDataFrame([(n, n % slots, a, b) for n, (a, b) in enumerate(units)], "n int, slot int, first int, feature int")
+    shared = spark.sparkContext.broadcast(shared_state)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        v, uu, ww, its, txt, mat, limits, live = shared.value
+        search = Search(v, uu, ww, its, txt, lambda m: item_ops.action_text(mat, m), limits)
+        for batch in batches:
+            for one, feature in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                search.run_unit(one, feature, live)
+                if limits.top_k is None and len(search.best.heap) > 20_000:
+                    yield _pattern_batch([r for _, r in search.best.heap])
+                    search.best.heap.clear()
+        yield _pattern_batch([r for _, r in search.best.heap])
+        counts = [(f"#{name}", level, 0, "", n, 0, 0) for level, row in search.stats.rows.items() for name, n in row.items()]
+        yield _pattern_batch(counts)
+
+    return written(dealt.repartitionByRange(slots, "slot").sortWithinPartitions("n").mapInArrow(run, PATTERN_FIELDS), "patterns")
+
+
 def _pattern_batch(rows: list[tuple]) -> pa.RecordBatch:
     columns = list(zip(*rows, strict=True)) if rows else [()] * 7
     kinds = [pa.string(), pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.int64()]
@@ -215,27 +229,32 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
         cand = written(cand.withColumn("node", F.monotonically_increasing_id()), "candidates")
         size = cand.count()
         if not size:
+            release(cand)
             break
-        if size > cfg.max_frontier:
-            raise RuntimeError(f"level {level} has {size} candidates, more than max_frontier={cfg.max_frontier}: raise the thresholds or the limit")
-        if counting == "member":
-            values = catalogue.select("item", F.col("f").alias("at"), F.explode(F.sequence("l", "h")).alias("value"), F.col("feature"))
-            step = members.join(long_cells, "cell").join(F.broadcast(values), ["feature", "value"]).join(cand.select("parent", "item", "node"), ["parent", "item"])
-            step = step.select("node", "cell", (F.col("in_base") & (F.col("value") == F.col("at"))).alias("in_base"), "u", "w")
-            step = written(step, "members")
-            counted = step.groupBy("node").agg(*ms.level_sums(lim.levels), *ms.level_sums(lim.levels, "b", F.col("in_base")))
-        else:
+        # A level of more candidates than a block is counted and judged block by block: its size costs time, not memory.
+        blocks, judged, steps = -(-size // cfg.max_block), None, None
+        if counting == "cuboid":
             subsets = sorted(r[0] for r in cand.select("subset").distinct().collect())
-            box = cell_ops.cuboids(cells, order, subsets, lim.levels)
-            inside = same = F.col("cand.subset") == F.col("box.subset")
-            for j, f in enumerate(order):
-                inside = inside & (F.col(f"l_{j}").isNull() | F.col(f"box.{f}").between(F.col(f"l_{j}"), F.col(f"h_{j}")))
-                same = same & (F.col(f"f_{j}").isNull() | (F.col(f"box.{f}") == F.col(f"f_{j}")))
+            box = written(cell_ops.cuboids(cells, order, subsets, lim.levels), "cuboids")
             small = sum(_size_bound(s, items, m) for s in subsets) <= cfg.broadcast_rows
-            pairs = cand.alias("cand").join((F.broadcast(box) if small else box).alias("box"), inside)
-            sums = [F.sum(f"box.h{v}").alias(f"h{v}") for v in range(lim.levels)] + [F.sum(F.when(same, F.col(f"box.h{v}")).otherwise(F.lit(0))).alias(f"b{v}") for v in range(lim.levels)]
-            counted = pairs.groupBy("cand.node").agg(*sums)
-        judged = written(_judge_level(cand.join(counted, "node", "left"), level, lim, cfg), "judged")
+        for block in range(blocks):
+            some = cand if blocks == 1 else cand.where(F.pmod(F.xxhash64("node"), F.lit(blocks)) == block)
+            if counting == "member":
+                values = catalogue.select("item", F.col("f").alias("at"), F.explode(F.sequence("l", "h")).alias("value"), F.col("feature"))
+                step = members.join(long_cells, "cell").join(F.broadcast(values), ["feature", "value"]).join(some.select("parent", "item", "node"), ["parent", "item"])
+                step = written(step.select("node", "cell", (F.col("in_base") & (F.col("value") == F.col("at"))).alias("in_base"), "u", "w"), "members")
+                steps = step if steps is None else steps.unionByName(step)
+                counted = step.groupBy("node").agg(*ms.level_sums(lim.levels), *ms.level_sums(lim.levels, "b", F.col("in_base")))
+            else:
+                same = F.lit(True)
+                for j, f in enumerate(order):
+                    same = same & (F.col(f"p.f_{j}").isNull() | (F.col(f"c.{f}") == F.col(f"p.f_{j}")))
+                sums = [F.sum(f"c.h{v}").alias(f"h{v}") for v in range(lim.levels)] + [F.sum(F.when(same, F.col(f"c.h{v}")).otherwise(F.lit(0))).alias(f"b{v}") for v in range(lim.levels)]
+                slim = some.select("node", "subset", *wide)
+                counted = cell_ops.box_pairs(slim, box, order, level, small).groupBy("p.node").agg(*sums)
+            one = written(_judge_level(some.join(counted, "node", "left"), level, lim, cfg), "judged")
+            judged = one if judged is None else judged.unionByName(one)
+        release(box if counting == "cuboid" else None, cand)
         row = judged.agg(*[F.sum(n).alias(n) for n in Stats.NAMES if n not in ("expanded", "cut_topk")]).first()
         for name, value in row.asDict().items():
             stats.add(level, name, int(value or 0))
@@ -253,7 +272,7 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
                 keep = thinned.where("alive3 <> 0").drop("alive2").withColumnRenamed("alive3", "alive2")
         frontier = keep.select("node", "subset", "last", "act", "forbid", F.col("alive2").alias("alive"), "key", *wide)
         if counting == "member":
-            members = step.join(keep.select("node"), "node", "left_semi").select(F.col("node").alias("parent"), "cell", "in_base", "u", "w")
+            members = steps.join(keep.select("node"), "node", "left_semi").select(F.col("node").alias("parent"), "cell", "in_base", "u", "w")
     return done, stats
 
 
@@ -283,8 +302,7 @@ def _judge_level(rows: DataFrame, level: int, lim: Limits, cfg: MineConfig) -> D
         if lim.prune_gain == "max":
             dull = F.lit(lim.sigma3.denominator) * (ms.max_level(hist) - u) < F.lit(lim.sigma3.numerator)
         elif lim.prune_gain == "base_aware":
-            bound = F.udf(lambda h, u=u, mu=lim.mu, s1=lim.min_base: float(ms.base_aware_sum(h, u, mu, s1)) + 1e-9, "double")
-            dull = bound(F.array(*hist)) < F.lit(float(lim.sigma3))
+            dull = ms.base_aware_mean(hist, u, lim.mu, lim.min_base) + 1e-9 < F.lit(float(lim.sigma3))
         elif lim.prune_gain == "top_mu":
             dull = F.lit(lim.sigma3.denominator) * (F.col("top_sum") - F.lit(u * lim.mu)) < F.lit(lim.sigma3.numerator * lim.mu)
         else:

@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import re
 from collections.abc import Sequence
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -80,17 +79,6 @@ def to_triple(patterns: DataFrame, features: Sequence[str]) -> DataFrame:
     return wide.select("pattern_key", base.alias("base"), model.alias("model"), "actionset")
 
 
-def base_predicate(features: Sequence[str], case: str = "c", pattern: str = "p") -> Column:
-    """The case belongs to the pattern's base. A missing feature equals nothing."""
-    parts = [F.col(f"{pattern}.f_{n}").isNull() | F.coalesce(F.col(f"{case}.{n}") == F.col(f"{pattern}.f_{n}"), F.lit(False)) for n in features]
-    return reduce(lambda a, b: a & b, parts, F.col(f"{case}.u") == F.col(f"{pattern}.u"))
-
-
-def model_predicate(features: Sequence[str], case: str = "c", pattern: str = "p") -> Column:
-    parts = [F.col(f"{pattern}.l_{n}").isNull() | F.coalesce(F.col(f"{case}.{n}").between(F.col(f"{pattern}.l_{n}"), F.col(f"{pattern}.h_{n}")), F.lit(False)) for n in features]
-    return reduce(lambda a, b: a & b, parts)
-
-
 def range_counts(cases: DataFrame, items: DataFrame, features: Sequence[str]) -> DataFrame:
     """Cases and utility in the range of every item: ranges are exploded to values, so the join is an equi-join on
     (feature, value) of histograms, not of cases."""

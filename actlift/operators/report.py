@@ -5,16 +5,16 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import measures as ms
-from ..sources.scratch import written
+from ..sources.scratch import release, written
 from . import cells as cell_ops
 from . import items as item_ops
 from .influence import InfluenceMatrix
 from .mine import MineConfig, limits_of, mine_patterns, total_order
-from .patterns import base_predicate, model_predicate, with_ranges
+from .patterns import with_ranges
 
 
 def _long(cases: DataFrame, features: Sequence[str]) -> DataFrame:
@@ -57,16 +57,56 @@ def nodes_of(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig) -> Data
     return found.select(F.split_part("pattern_key", F.lit("|"), F.lit(2)).alias("node"), "pattern_key", "u", "base_cnt", "model_cnt", "util_sum", "n_cases", "length")
 
 
+def _by_box(cases: DataFrame, patterns: DataFrame, features: Sequence[str], keys: list[str], levels: int, sums: list) -> DataFrame:
+    """The sums, by ``keys`` of the patterns, over the cases in each pattern's model: rows ``p`` (with f_0, l_0, h_0, ...) meet
+    histograms ``c`` of their feature sets by equal keys, so that neither table needs to be small."""
+    cells = cell_ops.compact(cases, features, "always")
+    place = [x for j, n in enumerate(features) for x in (F.col(f"f_{n}").alias(f"f_{j}"), F.col(f"l_{n}").alias(f"l_{j}"), F.col(f"h_{n}").alias(f"h_{j}"))]
+    bits = sum((F.when(F.col(f"l_{n}").isNotNull(), F.lit(1 << j)).otherwise(F.lit(0)) for j, n in enumerate(features)), F.lit(0)).cast("long")
+    boxes = written(with_ranges(patterns.select(*dict.fromkeys(["pattern_key", *keys])), features).select(*keys, bits.alias("subset"), *place), "boxes")
+    sets, out = sorted(r[0] for r in boxes.select("subset").distinct().collect()), None
+    for level in sorted({s.bit_count() for s in sets}):
+        mine = [s for s in sets if s.bit_count() == level]
+        whole = cells.agg(*ms.level_sums(levels)).select(F.lit(0).cast("long").alias("subset"), *[F.lit(None).cast("int").alias(f) for f in features], *[f"h{v}" for v in range(levels)])
+        counts = cell_ops.cuboids(cells, features, mine, levels) if level else whole
+        some = cell_ops.box_pairs(boxes.where(F.bit_count("subset") == level), counts, features, level).groupBy(*[f"p.{k}" for k in keys]).agg(*sums)
+        out = some if out is None else out.unionByName(some)
+    return written(out if out is not None else boxes.alias("p").join(cells.limit(0).withColumns({f"h{v}": F.lit(0) for v in range(levels)}).alias("c")).groupBy(*[f"p.{k}" for k in keys]).agg(*sums), "by-box")
+
+
+def _levels_of(cases: DataFrame) -> int:
+    return int(cases.agg(F.max("u")).first()[0] or 0) + 1
+
+
+def _base_key(u: Column, values: list[tuple[str, Column]]) -> Column:
+    """The utility and the feature values of a base in one text; null where a value is missing."""
+    return F.concat(u.cast("string"), *[F.concat(F.lit(f"|{n}="), v.cast("string")) for n, v in values])
+
+
+def _base_keys(patterns: DataFrame, features: Sequence[str]) -> tuple[DataFrame, list[tuple[str, ...]]]:
+    """The patterns with the text of their base, and the feature sets that occur."""
+    wide = with_ranges(patterns, features)
+    parts = [F.when(F.col(f"f_{n}").isNotNull(), F.concat(F.lit(f"|{n}="), F.col(f"f_{n}").cast("string"))).otherwise(F.lit("")) for n in features]
+    keyed = wide.withColumn("base_key", F.concat(F.col("u").cast("string"), *parts))
+    sets = keyed.select(F.array(*[F.col(f"f_{n}").isNotNull() for n in features]).alias("s")).distinct().collect()
+    return keyed, [tuple(n for n, held in zip(features, r["s"], strict=True) if held) for r in sets]
+
+
+def _in_bases(cases: DataFrame, sets: list[tuple[str, ...]]) -> DataFrame:
+    """Every case once for each feature set, with the text of the base it would belong to."""
+    keys = F.array(*[_base_key(F.col("u"), [(n, F.col(n)) for n in s]) for s in sets])
+    return cases.withColumn("base_key", F.explode(F.filter(keys, lambda k: k.isNotNull()))) if sets else cases.withColumn("base_key", F.lit(None).cast("string")).limit(0)
+
+
 def node_bounds(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig) -> DataFrame:
     """node, top_sum (of the mu best utilities), mu, bound, top (largest utility), mean."""
     names = [s.name for s in matrix.features]
     nodes = written(nodes_of(cases, matrix, cfg).select("node", "model_cnt", "util_sum", "n_cases").distinct(), "nodes")
     row = nodes.agg(F.max("n_cases")).first()
     mu = ms.mu_of(cfg.sigma1, cfg.sigma2, int(row[0] or 0), cfg.mu_mode)
-    wide = with_ranges(nodes.withColumn("pattern_key", F.concat(F.lit("|"), F.col("node"))), names).alias("p")
-    counts = cell_ops.compact(cases, names, "always").alias("c")
     hist = [F.col(f"h{v}") for v in range(cfg.levels)]
-    sums = wide.join(counts, model_predicate(names)).groupBy("p.node", "p.model_cnt", "p.util_sum").agg(*ms.level_sums(cfg.levels))
+    keyed = nodes.withColumn("pattern_key", F.concat(F.lit("|"), F.col("node")))
+    sums = _by_box(cases, keyed, names, ["node", "model_cnt", "util_sum"], cfg.levels, [F.sum(f"c.h{v}").alias(f"h{v}") for v in range(cfg.levels)])
     top_sum = ms.top_mu_sum(hist, mu)
     return sums.select("node", "model_cnt", "util_sum", top_sum.alias("top_sum"), F.lit(mu).cast("long").alias("mu"), (top_sum.cast("double") / F.lit(float(mu))).alias("bound"), ms.max_level(hist).alias("top"), (F.col("util_sum").cast("double") / F.col("model_cnt")).alias("mean"), *hist)
 
@@ -78,12 +118,12 @@ def bound_gap(bounds: DataFrame) -> DataFrame:
 
 def base_aware_bounds(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig) -> DataFrame:
     """(node, u, loose, tight): the mean of the mu best less u, and the bound that knows the base lies in the model."""
-    bounds = node_bounds(cases, matrix, cfg)
+    bounds = written(node_bounds(cases, matrix, cfg), "bounds")
     n = int(bounds.agg(F.max("model_cnt")).first()[0] or 0)
-    lim = limits_of(cfg, n, None)
-    tight = F.udf(lambda h, u: float(ms.base_aware_sum(h, u, lim.mu, lim.min_base)), "double")
-    each = bounds.select("node", "bound", F.array(*[F.col(f"h{v}") for v in range(cfg.levels)]).alias("hist"), F.explode(F.sequence(F.lit(0), F.lit(cfg.levels - 1))).alias("u"))
-    return each.select("node", "u", F.round(F.col("bound") - F.col("u"), 6).alias("loose"), F.round(tight("hist", "u"), 6).alias("tight"))
+    lim, hist = limits_of(cfg, n, None), [F.col(f"h{v}") for v in range(cfg.levels)]
+    tight = F.array(*[ms.base_aware_mean(hist, u, lim.mu, lim.min_base) for u in range(cfg.levels)])
+    each = bounds.select("node", "bound", F.posexplode(tight).alias("u", "tight"))
+    return each.select("node", "u", F.round(F.col("bound") - F.col("u"), 6).alias("loose"), F.round("tight", 6).alias("tight"))
 
 
 def prune_audit(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig) -> DataFrame:
@@ -104,13 +144,15 @@ def prune_audit(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig) -> D
 
 
 def sweep(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, sigma2s: Sequence[str], sigma3s: Sequence[str]) -> DataFrame:
-    """Answers, nodes and seconds for every pair of thresholds."""
+    """Answers, nodes and seconds for every pair of thresholds; the gain threshold ``off`` is 0 without gain pruning."""
     spark, rows = cases.sparkSession, []
     kept = written(cases, "sweep")
     for s2 in sigma2s:
         for s3 in sigma3s:
-            r = mine_patterns(kept, matrix, replace(cfg, sigma2=s2, sigma3=s3))
+            plain = {"sigma3": "0", "prune_gain": None} if s3 == "off" else {"sigma3": s3}
+            r = mine_patterns(kept, matrix, replace(cfg, sigma2=s2, **plain))
             rows.append((s2, s3, r.total("actionable"), r.total("generated"), r.total("cut_base"), r.total("cut_model"), r.total("cut_gain"), round(r.seconds, 3)))
+    release(kept)
     return spark.createDataFrame(rows, "sigma2 string, sigma3 string, answers long, generated long, cut_base long, cut_model long, cut_gain long, seconds double")
 
 
@@ -123,34 +165,50 @@ def sweep_k(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, ks: Sequ
             r = mine_patterns(kept, matrix, replace(cfg, sigma3=s3), k)
             got = r.patterns.agg(F.count("*"), F.round(F.min("ad"), 6)).first()
             rows.append((k, s3, got[0], got[1], r.total("generated"), r.total("cut_topk"), round(r.seconds, 3)))
+    release(kept)
     return spark.createDataFrame(rows, "k int, sigma3 string, answers long, least_ad double, generated long, cut_topk long, seconds double")
 
 
-def compare(slow: float, fast: float) -> float:
-    """Speed-up as a ratio of times."""
-    return slow / fast if fast else float("inf")
+def pruning_ratios(counts: DataFrame) -> DataFrame:
+    """How many times fewer nodes every gain threshold needs than the run without gain pruning, from rows of ``sweep``
+    with and without it (sigma3 ``off``)."""
+    off = counts.where("sigma3 = 'off'").select("sigma2", F.col("generated").alias("nodes_off"))
+    on = counts.where("sigma3 <> 'off'").select("sigma2", "sigma3", "generated")
+    return on.join(off, "sigma2").select("sigma2", "sigma3", "nodes_off", "generated", F.round(F.col("nodes_off").cast("double") / F.col("generated"), 6).alias("ratio"))
+
+
+def speed_up(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, sigma3s: Sequence[str]) -> DataFrame:
+    """Seconds without gain pruning over seconds with it, for every gain threshold (a run of its own each)."""
+    spark, kept = cases.sparkSession, written(cases, "speed")
+    seconds = {s3: mine_patterns(kept, matrix, replace(cfg, sigma3=s3)).seconds for s3 in sigma3s}
+    off = mine_patterns(kept, matrix, replace(cfg, sigma3="0", prune_gain=None)).seconds
+    release(kept)
+    return spark.createDataFrame([(s3, round(off, 3), round(on, 3), round(off / on, 3)) for s3, on in seconds.items()], "sigma3 string, seconds_off double, seconds_on double, speed_up double")
 
 
 def explain(cases: DataFrame, patterns: DataFrame, features: Sequence[str]) -> DataFrame:
-    """Counts each pattern again from the raw cases: base, model, gain. Few patterns meet all cases, in one pass."""
-    p, c = F.broadcast(with_ranges(patterns, features)).alias("p"), cases.select(*features, "u").alias("c")
-    joined = c.join(p, model_predicate(features))
-    base = F.sum(F.when(base_predicate(features), 1).otherwise(0)).cast("long")
-    out = joined.groupBy("p.pattern_key", "p.u").agg(base.alias("base_again"), F.count("*").alias("model_again"), F.sum("c.u").alias("s"))
+    """Counts each pattern again from the raw cases: base, model, gain."""
+    levels = _levels_of(cases)
+    same = F.lit(True)
+    for j, n in enumerate(features):
+        same = same & (F.col(f"p.f_{j}").isNull() | (F.col(f"c.{n}") == F.col(f"p.f_{j}")))
+    hist = [F.col(f"c.h{v}") for v in range(levels)]
+    base = F.sum(F.when(same, F.coalesce(F.get(F.array(*hist), F.col("p.u")), F.lit(0))).otherwise(F.lit(0))).cast("long")
+    out = _by_box(cases, patterns, features, ["pattern_key", "u"], levels, [base.alias("base_again"), F.sum(ms.count_of(hist)).alias("model_again"), F.sum(ms.sum_of(hist)).alias("s")])
     return out.select("pattern_key", "base_again", "model_again", F.round(F.col("s").cast("double") / F.col("model_again") - F.col("u"), 6).alias("ad_again"))
 
 
 def destination_weighted(cases: DataFrame, patterns: DataFrame, features: Sequence[str], weights: dict[str, dict[int, float]]) -> DataFrame:
     """Gain when the user states how likely each destination value is: cases of a model count by the product of their
     values' weights, over the features of the pattern (values not named weigh 1). Without weights it is the plain gain."""
-    p, c = F.broadcast(with_ranges(patterns, features)).alias("p"), cases.select(*features, "u").alias("c")
-    share = F.lit(1.0)
+    levels, share = _levels_of(cases), F.lit(1.0)
     for name, table in weights.items():
         chosen = F.lit(1.0)
         for value, w in table.items():
             chosen = F.when(F.col(f"c.{name}") == value, F.lit(float(w))).otherwise(chosen)
-        share = share * F.when(F.col(f"p.l_{name}").isNotNull(), chosen).otherwise(F.lit(1.0))
-    sums = c.join(p, model_predicate(features)).groupBy("p.pattern_key", "p.u").agg(F.sum(share).alias("w"), F.sum(share * F.col("c.u")).alias("s"))
+        share = share * F.when(F.col(f"p.l_{list(features).index(name)}").isNotNull(), chosen).otherwise(F.lit(1.0))
+    hist = [F.col(f"c.h{v}") for v in range(levels)]
+    sums = _by_box(cases, patterns, features, ["pattern_key", "u"], levels, [F.sum(share * ms.count_of(hist)).alias("w"), F.sum(share * ms.sum_of(hist)).alias("s")])
     return sums.select("pattern_key", F.round(F.col("s") / F.col("w") - F.col("u"), 6).alias("ad_weighted"))
 
 
@@ -162,29 +220,32 @@ def scale_up(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig, factors
         more = kept.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(factor)))).drop("copy")
         r = mine_patterns(more, matrix, cfg)
         rows.append((factor, r.total("actionable"), r.total("generated"), r.n_cases, round(r.seconds, 3)))
+    release(kept)
     return spark.createDataFrame(rows, "factor int, answers long, generated long, n_cases long, seconds double")
 
 
 def render(patterns: DataFrame) -> DataFrame:
     """Pattern, supports in per cent and gain as a line of text."""
-    line = F.format_string("{%s} by %s (%.2f%%, %.2f%%, %.2f)", F.translate("pattern_key", "|;", " ,"), "actionset", F.col("bs") * 100, F.col("ms") * 100, F.col("ad"))
-    return patterns.select("pattern_key", line.alias("line"))
+    two = lambda c: F.round(c, 2).cast("decimal(12,2)").cast("string")
+    numbers = F.concat_ws(", ", *[F.concat(two(F.col(c) * 100), F.lit("%")) for c in ("bs", "ms")], two(F.col("ad")))
+    return patterns.select("pattern_key", F.concat(F.lit("{"), F.translate("pattern_key", "|;", " ,"), F.lit("} by "), "actionset", F.lit(" ("), numbers, F.lit(")")).alias("line"))
 
 
 def recommend(cases: DataFrame, patterns: DataFrame, features: Sequence[str]) -> DataFrame:
-    """For every case in some base, the best pattern: what to do and the gain to expect."""
-    p, c = F.broadcast(with_ranges(patterns, features)).alias("p"), cases.alias("c")
-    matched = c.join(p, base_predicate(features))
-    rank = F.struct(F.col("p.ad").alias("ad"), F.col("p.model_cnt").alias("m"), F.col("p.base_cnt").alias("b"), (-F.col("p.length")).alias("n"))
-    best = matched.groupBy("c.case_id").agg(F.max(rank).alias("best"), F.collect_list(F.struct(rank.alias("rank"), F.col("p.pattern_key").alias("k"), F.col("p.actionset").alias("a"))).alias("all"))
-    first = F.array_sort(F.transform(F.filter("all", lambda x: x["rank"] == F.col("best")), lambda x: F.struct(x["k"].alias("k"), x["a"].alias("a"))))[0]
-    return best.select("case_id", first["k"].alias("pattern_key"), first["a"].alias("actionset"), F.round("best.ad", 6).alias("ad"))
+    """For every case in some base, the best pattern: what to do and the gain to expect. Cases and bases meet by equal keys;
+    only the best pattern of a base moves."""
+    keyed, sets = _base_keys(patterns, features)
+    rank = F.struct((-F.col("ad")).alias("ad"), (-F.col("model_cnt")).alias("m"), (-F.col("base_cnt")).alias("b"), F.col("length").alias("n"), F.col("pattern_key").alias("k"), F.col("actionset").alias("a"))
+    best = keyed.groupBy("base_key").agg(F.min(rank).alias("best"))
+    matched = _in_bases(cases.select("case_id", *features, "u"), sets).join(best, "base_key").groupBy("case_id").agg(F.min("best").alias("best"))
+    return matched.select("case_id", F.col("best.k").alias("pattern_key"), F.col("best.a").alias("actionset"), F.round(-F.col("best.ad"), 6).alias("ad"))
 
 
 def covered(cases: DataFrame, patterns: DataFrame, features: Sequence[str], inside: bool = True) -> DataFrame:
-    """Cases in (or outside) every given base, by a semi or anti join with the broadcast patterns."""
-    p = F.broadcast(with_ranges(patterns, features)).alias("p")
-    return cases.alias("c").join(p, base_predicate(features), "left_semi" if inside else "left_anti").select("case_id")
+    """Cases in (or outside) every given base, by a semi or anti join on equal keys."""
+    keyed, sets = _base_keys(patterns, features)
+    held = _in_bases(cases.select("case_id", *features, "u"), sets).join(keyed.select("base_key").distinct(), "base_key", "left_semi").select("case_id").distinct()
+    return cases.join(held, "case_id", "left_semi" if inside else "left_anti").select("case_id")
 
 
 def nonredundant(patterns: DataFrame) -> DataFrame:
@@ -201,6 +262,32 @@ def profile(patterns: DataFrame) -> DataFrame:
     return patterns.rollup("u", "length").agg(F.count("*").alias("answers"), F.round(F.max("ad"), 6).alias("best"))
 
 
+#: Bands of gain in a ranking: the most rows of the table of running counts.
+BANDS = 4096
+
+
+def profile_by_action(patterns: DataFrame) -> DataFrame:
+    """Answers, best and mean gain by the actions that a pattern asks for (``-``: none)."""
+    each = patterns.withColumn("action", F.explode(F.split("actionset", "\\+")))
+    return each.groupBy("action").agg(F.count("*").alias("answers"), F.round(F.max("ad"), 6).alias("best"), F.round(F.avg("ad"), 6).alias("mean_ad"))
+
+
+def ranking_trend(patterns: DataFrame, parts: int = 10) -> DataFrame:
+    """The ranking cut into equal parts by gain (ties together): how supports and gain move from the best part to the last.
+    Running counts are made within bands of gain and over the bands, so that no task sorts the whole answer."""
+    row = patterns.agg(F.count("*"), F.min("ad"), F.max("ad")).first()
+    n, low, high = row[0], float(row[1] or 0), float(row[2] or 0)
+    band = F.floor((F.lit(high) - F.col("ad")) * F.lit(BANDS / max(high - low, 1e-9)))
+    by_gain = patterns.groupBy("ad").agg(F.count("*").alias("answers"), F.sum("bs").alias("bs"), F.sum("ms").alias("ms")).withColumn("band", band)
+    upto = lambda w: F.coalesce(F.sum("answers").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    bands = by_gain.groupBy("band").agg(F.sum("answers").alias("answers")).select("band", upto(Window.orderBy("band")).alias("above"))
+    before = upto(Window.partitionBy("band").orderBy(F.col("ad").desc())) + F.col("above")
+    part = F.floor(before * parts / F.lit(max(n, 1))).cast("int")
+    cut = by_gain.join(F.broadcast(bands), "band").withColumn("part", part).groupBy("part").agg(F.sum("answers").alias("answers"), F.sum("bs").alias("bs"), F.sum("ms").alias("ms"), F.sum(F.col("ad") * F.col("answers")).alias("ad"))
+    mean = lambda c: F.round(F.col(c) / F.col("answers"), 6).alias(f"mean_{c}")
+    return cut.select("part", "answers", mean("bs"), mean("ms"), mean("ad"))
+
+
 def drift(now: DataFrame, before: DataFrame) -> DataFrame:
     """Pattern keys of one run that the other lacks."""
     return now.select("pattern_key").exceptAll(before.select("pattern_key")).distinct()

@@ -110,9 +110,10 @@ def thresholds(sigma1, sigma2, sigma3) -> dict[str, int]:
     return out
 
 
-def patterns_ctes(case: str, m: InfluenceMatrix, features: Sequence[str], lengths: Sequence[int], sigma1="0.001", sigma2="0.01", sigma3="0", mode: str = "canonical", min_length: int = 0, require_actions: bool = False, gain: bool = True) -> str:
+def patterns_ctes(case: str, m: InfluenceMatrix, features: Sequence[str], lengths: Sequence[int], sigma1="0.001", sigma2="0.01", sigma3="0", mode: str = "canonical", min_length: int = 0, require_actions: bool = False, gain: bool = True, hist: bool = False) -> str:
     """CTEs that end in ``found``: every pattern of the given lengths over the thresholds, by exhaustive joins."""
     t = thresholds(sigma1, sigma2, sigma3)
+    levels = "".join(f", coalesce(sum(c.w) FILTER (WHERE c.u = {v}), 0) AS h{v}" for v in range(7)) if hist else ""
     over = "model_cnt * {den2} >= {num2} * n_cases".format(**t) + (" AND {den3} * (util_sum - u * model_cnt) >= {num3} * model_cnt".format(**t) if gain else "")
     ctes, parts = [], []
     for k in lengths:
@@ -136,7 +137,7 @@ def patterns_ctes(case: str, m: InfluenceMatrix, features: Sequence[str], length
             ctes.append(f"""{c}_cub AS (SELECT {cols}, u, sum(w) AS w FROM cells WHERE {notnull} GROUP BY {cols}, u),
     {c}_base AS (SELECT {cols}, u, w FROM {c}_cub, total WHERE w * {t['den1']} >= {t['num1']} * n_cases),
     {c}_pat AS (SELECT {fields}, ({mask}) AS act FROM (SELECT DISTINCT {cols} FROM {c}_base) AS b {joins} {valid}),
-    {c}_mod AS (SELECT {group}, p.act, sum(c.w) AS model_cnt, sum(c.w * c.u) AS util_sum FROM {c}_pat AS p JOIN {c}_cub AS c ON {box} GROUP BY {group}, p.act)""")
+    {c}_mod AS (SELECT {group}, p.act, sum(c.w) AS model_cnt, sum(c.w * c.u) AS util_sum{levels} FROM {c}_pat AS p JOIN {c}_cub AS c ON {box} GROUP BY {group}, p.act)""")
             parts.append(f"SELECT u || '|' || {key} AS pattern_key, u, {k} AS length, txt AS actionset, w AS base_cnt, model_cnt, util_sum, n_cases FROM {c}_mod JOIN {c}_base USING ({cols}) JOIN mn ON mn.mask = act, total" + (" WHERE act <> 0" if require_actions else ""))
     used = ", ".join(features)
     return f"""{cases_ctes(case)}, {matrix_ctes(m, mode)},
@@ -148,5 +149,39 @@ def patterns_ctes(case: str, m: InfluenceMatrix, features: Sequence[str], length
               CAST(util_sum - u * model_cnt AS DOUBLE) / CAST(model_cnt AS DOUBLE) AS ad FROM every WHERE {over})"""
 
 
+def node_ctes(case: str, m: InfluenceMatrix, features: Sequence[str], sigma2s: Sequence[str], sigma3s: Sequence[str]) -> str:
+    """CTEs that end in ``counts``: for every pair of thresholds (gain threshold ``off``: no gain pruning) how many (pattern,
+    utility) nodes a search generates, and how many patterns are answers. A node is generated if its parent has both
+    supports and its optimistic mean, over as many cases as a model must have, reaches the threshold."""
+    hist = ", ".join(f"h{v}" for v in range(7))
+    parts = [f"SELECT b.u, b.w AS base_cnt, n_cases AS model_cnt, {hist} FROM (SELECT u, sum(w) AS w FROM cells GROUP BY u) AS b, total, (SELECT " + ", ".join(f"coalesce(sum(w) FILTER (WHERE u = {v}), 0) AS h{v}" for v in range(7)) + " FROM cells) AS whole, it WHERE b.w * 1000 >= n_cases"]
+    for k in range(1, len(features)):
+        for some in combinations(features, k):
+            c, cols = "p_" + "_".join(some), ", ".join(some)
+            for later in features[features.index(some[-1]) + 1 :]:
+                keeps = " ".join(f"JOIN rng AS r{j} ON r{j}.mask = (p.act | x.act) AND r{j}.feature = '{f}' AND r{j}.f = p.{f} AND r{j}.l = p.l_{f} AND r{j}.h = p.h_{f}" for j, f in enumerate(some))
+                parts.append(f"SELECT b.u, b.w AS base_cnt, p.model_cnt, {hist} FROM {c}_mod AS p JOIN {c}_base AS b USING ({cols}) JOIN it AS x ON x.feature = '{later}' {keeps} JOIN rng AS rx ON rx.mask = (p.act | x.act) AND rx.feature = '{later}' AND rx.f = x.f AND rx.l = x.l AND rx.h = x.h")
+    top = " + ".join(f"{v} * least(h{v}, greatest(mu - ({' + '.join(f'h{w}' for w in range(v + 1, 7)) or '0'}), 0))" for v in range(7))
+    return f"""{patterns_ctes(case, m, features, range(len(features) + 1), sigma2="0", hist=True)},
+    ext AS ({" UNION ALL ".join(parts)}),
+    s2 AS (SELECT sigma2, CAST(greatest(1, ceil(CAST(sigma2 AS DECIMAL(6,3)) * n_cases)) AS BIGINT) AS mu FROM {values([(x,) for x in sigma2s])} AS t(sigma2), total),
+    s3 AS (SELECT sigma3, CASE WHEN sigma3 <> 'off' THEN CAST(sigma3 AS INTEGER) END AS least_gain FROM {values([(x,) for x in sigma3s])} AS t(sigma3)),
+    grown AS (SELECT sigma2, sigma3, count(*) AS n FROM ext, s2, s3 WHERE model_cnt >= mu AND (least_gain IS NULL OR {top} - u * mu >= least_gain * mu) GROUP BY ALL),
+    hits AS (SELECT sigma2, sigma3, count(*) AS n FROM found, s2, s3 WHERE model_cnt >= mu AND util_sum - u * model_cnt >= coalesce(least_gain, 0) * model_cnt GROUP BY ALL),
+    counts AS (SELECT s2.sigma2, s3.sigma3, coalesce(hits.n, 0) AS answers, 7 + coalesce(grown.n, 0) AS generated FROM s2 CROSS JOIN s3 LEFT JOIN grown USING (sigma2, sigma3) LEFT JOIN hits USING (sigma2, sigma3))"""
+
+
+def base_aware(u: int, levels: int = 7) -> str:
+    """The bound that knows the base lies in the model, from columns h0.., mu and s1."""
+    low, rest = "greatest(mu, s1, 1)", [f"greatest(h{v} - s1, 0)" if v == u else f"h{v}" for v in range(levels)]
+    above = lambda v: " + ".join(rest[v + 1 :]) or "0"
+    total = " + ".join(f"{v - u} * least({rest[v]}, greatest({low} - s1 - ({above(v)}), 0))" for v in range(levels))
+    means = [f"CAST({total} AS DOUBLE) / {low}"]
+    for v in range(u + 1, levels):
+        size, sums = " + ".join(rest[v:]), " + ".join(f"{x - u} * {rest[x]}" for x in range(v, levels))
+        means.append(f"CASE WHEN {size} >= {low} - s1 AND {size} + s1 > 0 THEN CAST({sums} AS DOUBLE) / ({size} + s1) END")
+    return f"greatest({', '.join(means)})" if len(means) > 1 else means[0]
+
+
 PATTERN_COLUMNS = "pattern_key, u, length, actionset, base_cnt, model_cnt, util_sum, round(ad, 6) AS ad"
 ORDER = "ad DESC, model_cnt DESC, base_cnt DESC, length, pattern_key"

@@ -279,7 +279,12 @@ def _bound_gap(spark, sf_dir):
     return report.bound_gap(report.node_bounds(orders(spark, sf_dir, PAIR), wl.matrix("narrow", "orders", PAIR), MineConfig()))
 
 
-@query("base_aware_bound")
+_HIST = ", ".join(f"CAST(count(*) FILTER (WHERE c.u = {v}) AS BIGINT) AS h{v}" for v in range(7))
+_BOUNDS = f""", hists AS (SELECT p.node, CAST(greatest(1, ceil(0.01 * max(n_cases))) AS BIGINT) AS mu, CAST(ceil(0.001 * max(n_cases)) AS BIGINT) AS s1, {_HIST}
+    FROM total, parts AS p JOIN cases AS c ON (l1 = '' OR c.f1 BETWEEN CAST(l1 AS INTEGER) AND CAST(h1 AS INTEGER)) AND (l8 = '' OR c.f8 BETWEEN CAST(l8 AS INTEGER) AND CAST(h8 AS INTEGER)) GROUP BY p.node)"""
+
+
+@query("base_aware_bound", f"WITH {_LEN2} {_BOX} {_BOUNDS}, tight AS (" + " UNION ALL ".join(f"SELECT node, {u} AS u, {sql.base_aware(u)} AS tight FROM hists" for u in range(7)) + ") SELECT node, u, round(top_sum / mu - u, 6) AS loose, round(tight, 6) AS tight FROM tight JOIN tops USING (node)")
 def _base_aware(spark, sf_dir):
     return report.base_aware_bounds(orders(spark, sf_dir, PAIR), wl.matrix("narrow", "orders", PAIR), MineConfig())
 
@@ -370,25 +375,36 @@ def _sweep_sigma(spark, sf_dir):
 
 
 SWEEP_K = (10, 50, 100, 500)
+#: None has no cutoff at all.
+SWEEP_K_ALL = (*SWEEP_K, None)
 
 
-@query("sweep_k", f"WITH {sql.patterns_ctes('orders14', M_MAX4, MAX4, _ALL4)}, o AS (SELECT ad, row_number() OVER (ORDER BY {sql.ORDER}) AS n FROM found) SELECT CAST(k AS INTEGER) AS k, count(*) AS answers, round(min(ad), 6) AS least_ad FROM {sql.values([(x,) for x in SWEEP_K])} AS s(k) JOIN o ON n <= k GROUP BY k")
+@query("sweep_k", f"WITH {sql.patterns_ctes('orders14', M_MAX4, MAX4, _ALL4)}, o AS (SELECT ad, row_number() OVER (ORDER BY {sql.ORDER}) AS n FROM found) SELECT CAST(k AS INTEGER) AS k, count(*) AS answers, round(min(ad), 6) AS least_ad FROM (SELECT unnest([{", ".join(map(str, SWEEP_K))}, NULL]) AS k) AS s JOIN o ON k IS NULL OR n <= k GROUP BY k")
 def _sweep_k(spark, sf_dir):
-    return report.sweep_k(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP_K).select("k", "answers", "least_ad")
+    return report.sweep_k(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP_K_ALL).select("k", "answers", "least_ad")
 
 
-@query("sweep_nodes")
+@query("sweep_nodes", f"WITH {sql.node_ctes('orders14', M_MAX4, MAX4, SWEEP2, (*SWEEP3, 'off'))} SELECT sigma2, sigma3, answers, generated FROM counts")
 def _sweep_nodes(spark, sf_dir):
-    return report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP2, SWEEP3)
+    return report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP2, (*SWEEP3, "off")).select("sigma2", "sigma3", "answers", "generated")
 
 
-#: None has no cutoff at all.
-SWEEP_K_ALL = (*SWEEP_K, None)
+_RATIO2 = ("0.01", "0.1", "0.5")
+
+
+@query("pruning_ratio", f"WITH {sql.node_ctes('orders14', M_MAX4, MAX4, _RATIO2, (*SWEEP3, 'off'))} SELECT a.sigma2, a.sigma3, b.generated AS nodes_off, a.generated, round(CAST(b.generated AS DOUBLE) / a.generated, 6) AS ratio FROM counts AS a JOIN counts AS b ON a.sigma2 = b.sigma2 AND a.sigma3 <> 'off' AND b.sigma3 = 'off'")
+def _ratio(spark, sf_dir):
+    return report.pruning_ratios(report.sweep(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, _RATIO2, (*SWEEP3, "off")))
+
+
+@query("speed_up")
+def _speed(spark, sf_dir):
+    return report.speed_up(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP3)
 
 
 @query("sweep_k_nodes")
 def _sweep_k_nodes(spark, sf_dir):
-    return report.sweep_k(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP_K_ALL, SWEEP3)
+    return report.sweep_k(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC, SWEEP_K_ALL, SWEEP3).drop("seconds")
 
 
 def _sweep14_k(spark, sf_dir):
@@ -404,7 +420,11 @@ def _scale_up(spark, sf_dir):
 
 
 def _sweep14_sigma(spark, sf_dir):
-    return report.sweep(orders(spark, sf_dir, ALL14), M_ALL14, _BASIC, SWEEP2, SWEEP3)
+    return report.sweep(orders(spark, sf_dir, ALL14), M_ALL14, _BASIC, SWEEP2, (*SWEEP3, "off"))
+
+
+def _speed14(spark, sf_dir):
+    return report.speed_up(orders(spark, sf_dir, ALL14), M_ALL14, _BASIC, SWEEP3)
 
 
 def _scale_up14(spark, sf_dir):
@@ -415,7 +435,7 @@ def _b_limit14(spark, sf_dir):
     return shown(baselines.mine_then_limit(orders(spark, sf_dir, ALL14), M_ALL14, 100, _BASIC))
 
 
-LONG |= {"sweep14_sigma": _sweep14_sigma, "sweep14_k": _sweep14_k, "scale_up14": _scale_up14, "baseline_then_limit14": _b_limit14}
+LONG |= {"sweep14_sigma": _sweep14_sigma, "sweep14_k": _sweep14_k, "scale_up14": _scale_up14, "speed_up14": _speed14, "baseline_then_limit14": _b_limit14}
 
 
 # --- around the patterns -------------------------------------------------------------------------------------------
@@ -449,11 +469,37 @@ def _weighted(spark, sf_dir):
     return report.destination_weighted(orders(spark, sf_dir, MAX4), _top5(spark, sf_dir), MAX4, {"f1": {v: v + 1 for v in range(7)}})
 
 
-@query("render_top")
+_TWO = "CAST(CAST(round({0}, 2) AS DECIMAL(12,2)) AS VARCHAR)"
+_SHARE = _TWO.format("CAST({0} AS DOUBLE) / n_cases * 100") + " || '%'"
+
+
+@query("render_top", f"WITH {_REPORT4}, {_TOP5} SELECT pattern_key, '{{' || translate(pattern_key, '|;', ' ,') || '}} by ' || actionset || ' (' || {_SHARE.format('base_cnt')} || ', ' || {_SHARE.format('model_cnt')} || ', ' || {_TWO.format('ad')} || ')' AS line FROM top")
 def _render(spark, sf_dir):
     return report.render(_top5(spark, sf_dir))
 
 
+_PART = "regexp_extract(pattern_key, '{0}:([0-9]):([0-9])-([0-9])', {1})"
+_BASES = ", ".join(f"CASE WHEN {_PART.format(f, 1)} <> '' THEN '{f}=' || {_PART.format(f, 1)} END" for f in MAX4)
+_MODELS = ", ".join(f"CASE WHEN {_PART.format(f, 1)} <> '' THEN '{f}=[' || {_PART.format(f, 2)} || ',' || {_PART.format(f, 3)} || ']' END" for f in MAX4)
+
+
+@query("pattern_triples", f"WITH {_REPORT4} SELECT pattern_key, concat_ws(',', 'u=' || u, {_BASES}) AS base, concat_ws(',', {_MODELS}) AS model, actionset FROM found")
+def _triples(spark, sf_dir):
+    return patterns.to_triple(mine.mine_patterns(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC.report()).patterns, MAX4)
+
+
+@query("profile_by_action", f"WITH {_REPORT4}, each AS (SELECT unnest(string_split(actionset, '+')) AS action, ad FROM found) SELECT action, count(*) AS answers, round(max(ad), 6) AS best, round(avg(ad), 6) AS mean_ad FROM each GROUP BY action")
+def _by_action(spark, sf_dir):
+    return report.profile_by_action(mine.mine_patterns(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC.report()).patterns)
+
+
+@query("ranking_trend", f"""WITH {_REPORT4}, g AS (SELECT ad, count(*) AS answers, sum(CAST(base_cnt AS DOUBLE) / n_cases) AS bs, sum(CAST(model_cnt AS DOUBLE) / n_cases) AS ms FROM found GROUP BY ad),
+    p AS (SELECT *, coalesce(sum(answers) OVER (ORDER BY ad DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) * 10 // (SELECT count(*) FROM found) AS part FROM g)
+    SELECT CAST(part AS INTEGER) AS part, CAST(sum(answers) AS BIGINT) AS answers, round(sum(bs) / sum(answers), 6) AS mean_bs, round(sum(ms) / sum(answers), 6) AS mean_ms, round(sum(ad * answers) / sum(answers), 6) AS mean_ad FROM p GROUP BY part""")
+def _trend(spark, sf_dir):
+    return report.ranking_trend(mine.mine_patterns(orders(spark, sf_dir, MAX4), M_MAX4, _BASIC.report()).patterns)
+
+
 @query("recommend_cases", f"WITH {_REPORT4}, {_TOP5}, m AS (SELECT c.case_id, t.pattern_key, t.actionset, t.ad, row_number() OVER (PARTITION BY c.case_id ORDER BY t.ad DESC, t.model_cnt DESC, t.base_cnt DESC, t.length, t.pattern_key) AS n FROM cases AS c JOIN top AS t ON {_IN_BASE}) SELECT case_id, pattern_key, actionset, round(ad, 6) AS ad FROM m WHERE n = 1")
 def _recommend(spark, sf_dir):
     return report.recommend(orders(spark, sf_dir, MAX4), _top5(spark, sf_dir), MAX4)
@@ -526,3 +572,24 @@ def _stream(spark, sf_dir):
 @query("stream_hourly", "SELECT time_bucket(INTERVAL '6 hours', ts) AS window_start, event_type, count(*) AS events, round(CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / 100, 2) AS value FROM events GROUP BY 1, 2")
 def _stream_hourly(spark, sf_dir):
     return stream_cells.drained_windows(spark, sf_dir, "6 hours")
+
+
+#: What a watermark of two days behind the latest event lets through in the end: windows that close before it.
+_CLOSED = "<= (SELECT max(ts) FROM events) - INTERVAL 2 DAY"
+
+
+@query("stream_daily", "SELECT user_id, day, " + ", ".join(f"CAST(count(*) FILTER (WHERE event_type = '{t}') AS BIGINT) AS {t}" for t in wl.EVENT_TYPES) + f", CAST(min(hour(ts)) AS INTEGER) AS first_hour, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS value FROM (SELECT DISTINCT ON (event_id) *, date_trunc('day', ts) AS day FROM events) GROUP BY user_id, day HAVING day + INTERVAL 1 DAY {_CLOSED}")
+def _stream_daily(spark, sf_dir):
+    return stream_cells.drain(stream_cells.daily_counts(stream_cells.event_stream(spark, sf_dir)))
+
+
+@query("stream_sessions", f"""WITH e AS (SELECT user_id, ts, CAST(round(value * 100) AS BIGINT) AS cents, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events),
+    n AS (SELECT *, sum(CASE WHEN before IS NULL OR ts >= before + INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts) AS s FROM e)
+    SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", count(*) AS events, CAST(sum(cents) AS BIGINT) AS value FROM n GROUP BY user_id, s HAVING max(ts) + INTERVAL 30 MINUTE {_CLOSED}""")
+def _stream_sessions(spark, sf_dir):
+    return stream_cells.drain(stream_cells.sessions(stream_cells.event_stream(spark, sf_dir)))
+
+
+@query("stream_sliding", f"SELECT start, event_type, count(*) AS events FROM (SELECT time_bucket(INTERVAL '6 hours', ts) - to_hours(CAST(6 * k AS BIGINT)) AS start, event_type FROM events, range(4) AS r(k)) GROUP BY ALL HAVING start + INTERVAL 1 DAY {_CLOSED}")
+def _stream_sliding(spark, sf_dir):
+    return stream_cells.drain(stream_cells.sliding(stream_cells.event_stream(spark, sf_dir)))

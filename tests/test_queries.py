@@ -15,7 +15,7 @@ from actlift.plans import registry
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-HEAVY = {"sweep_sigma", "sweep_nodes", "sweep_k"}
+HEAVY = {"sweep_sigma", "sweep_nodes"}
 
 pytestmark = pytest.mark.skipif(not os.path.isdir(DIR), reason="no test tables")
 

@@ -101,7 +101,6 @@ def test_triples_keys_and_views(spark, cases):
     assert len(items) == one["length"]
     triple = patterns.to_triple(found.where(F.col("pattern_key") == one["pattern_key"]), ["f1", "f2"]).first()
     assert triple["base"].startswith(f"u={u}")
-    assert report.compare(10, 4) == 2.5
     assert 0 < report.nonredundant(found).count() <= found.count()
 
 
@@ -123,9 +122,9 @@ def test_streams_windows_and_repeats(spark, tmp_path):
     live = stream.drained_cells(spark, str(tmp_path), ("view", "error"))
     assert sorted(map(tuple, live.collect())) == sorted(map(tuple, batch.collect()))
     source = lambda: stream.event_stream(spark, str(tmp_path))
-    assert stream.drain(stream.sliding(source()), "append").count() >= 0
-    assert stream.drain(stream.sessions(source()), "append").count() >= 0
-    assert stream.drain(stream.daily_counts(source()), "append").count() >= 0
+    assert stream.drain(stream.sliding(source())).count() >= 0
+    assert stream.drain(stream.sessions(source())).count() >= 0
+    assert stream.drain(stream.daily_counts(source())).count() >= 0
     seen = []
     found = mine.mine_top_k(batch_cases := wl.event_cases(spark, str(tmp_path)), InfluenceMatrix.from_rows([("x", "view", 0, 6)], [FeatureSpec("view", 0, 6)]), 3, MineConfig(sigma1="0.01", sigma2="0.01")).patterns
     stream.rescore(found, ["view"], lambda t: seen.append(t.count()))(batch_cases, 0)

@@ -116,7 +116,7 @@ def test_the_sweeps_cover_every_setting_and_count_nodes(spark, fixture14, monkey
         assert r["generated"] <= every["generated"]
         assert every["cut_topk"] == 0
     nodes = entry.queries()["sweep_nodes"](spark, "").collect()
-    assert {(r["sigma2"], r["sigma3"]) for r in nodes} == {(a, b) for a in registry.SWEEP2 for b in registry.SWEEP3}
+    assert {(r["sigma2"], r["sigma3"]) for r in nodes} == {(a, b) for a in registry.SWEEP2 for b in (*registry.SWEEP3, "off")}
     assert all(r["generated"] >= r["answers"] for r in nodes)
     assert "sweep14_k" in entry.queries()
 
