@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontaminate, langid, neardup, pii, quality, secrets, topk, toxicity, warc
+from . import bpe, decontaminate, langid, neardup, oracles, pii, quality, secrets, topk, toxicity, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -69,6 +69,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 #: DuckDB twins where SQL can express the whole result. The other queries are tested against brute force,
 #: round trips or held-out accuracy in tests/llm.
 ORACLES: dict[str, str] = {
+    "op3_secrets": oracles.SECRETS,
+    "op5_warc": oracles.WARC,
     "op8_topk": """
         WITH v AS (
             SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS x

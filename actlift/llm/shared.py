@@ -1,17 +1,15 @@
-"""Helpers that the corpus operators share: scratch tables, word tokens, stable hashes."""
+"""Helpers that the corpus operators share: word tokens, stable hashes, spans; scratch tables are the library's."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 import numpy as np
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-_LOCAL_SCRATCH: list[tempfile.TemporaryDirectory] = []
+from ..sources.scratch import path as scratch_path  # noqa: F401
+from ..sources.scratch import release  # noqa: F401
+from ..sources.scratch import written as materialise  # noqa: F401
 
 
 def unused(df: DataFrame, name: str) -> str:
@@ -22,55 +20,6 @@ def unused(df: DataFrame, name: str) -> str:
     return name
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """Folder that driver and executors share, as the cluster names it in ``spark.checkpoint.dir``.
-
-    Only a session without that setting (tests on one machine) gets a temporary folder.
-    """
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    if not _LOCAL_SCRATCH:
-        _LOCAL_SCRATCH.append(tempfile.TemporaryDirectory(prefix="actlift-"))
-    return f"file://{_LOCAL_SCRATCH[0].name}"
-
-
-def scratch_path(spark: SparkSession, label: str) -> str:
-    """A fresh path under the shared folder, deleted when the driver ends."""
-    path = f"{scratch_root(spark)}/actlift-{label}-{uuid.uuid4().hex}"
-    atexit.register(_forget, spark, path)
-    return path
-
-
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and read it again: this cuts the lineage,
-    survives lost executors, and later scans read only the columns they use."""
-    path = scratch_path(df.sparkSession, label)
-    df.write.parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
-    out._actlift_path = path
-    return out
-
-
-def release(*tables: DataFrame) -> None:
-    """Delete tables of ``materialise`` that no later plan reads."""
-    for df in tables:
-        path = getattr(df, "_actlift_path", None)
-        if path:
-            _forget(df.sparkSession, path)
-
-
-def _forget(spark: SparkSession, path: str) -> None:
-    try:
-        jvm = spark._jvm
-        target = jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
-    except Exception:  # noqa: BLE001 - the session may be gone; the folder belongs to the cluster's clean-up then
-        return
-
-
 def let(value: Column, body) -> Column:
     """``body(value)`` with ``value`` evaluated once, also where body uses it many times or inside a lambda."""
     return F.element_at(F.transform(F.array(value), body), 1)
