@@ -28,6 +28,8 @@ PATTERNS = {"assign": ASSIGN, "access": ACCESS, "hex": HEX, "jwt": JWT, "keybloc
 BASE_KINDS = ("assign", "access", "hex")
 #: A candidate found with so many distinct owners, or more, is a copied example.
 EXAMPLE_OWNERS = 3
+#: Most rows of the broadcast of frequent hashes.
+HOT = 10_000
 PLACEHOLDER = r"(?i)example|changeme|dummy|placeholder|your[_-]|xxxx|^(.)\1*$"
 
 
@@ -61,10 +63,15 @@ def _hashes(spans: Column) -> Column:
 def _judged(found: DataFrame) -> DataFrame:
     """rid, n_live, n_example, max_owners, max_repos, live (hashes of the live candidates) for the rows that have candidates.
 
-    The join back on the hash may be skewed; it feeds a sum by row, so AQE may split it.
+    At most ``HOT`` hashes can make up a share of 1 / ``HOT`` of all candidates each: these meet their rows by a broadcast of
+    that bound, so that no hash of many rows is a group of the join by hash that the others go through.
     """
     each = found.where(F.size("hashes") > 0).select("rid", F.coalesce("owner", F.lit("")).alias("owner"), F.coalesce("repo", F.lit("")).alias("repo"), F.explode(F.arrays_zip("hashes", "suspect")).alias("c")).select("rid", "owner", "repo", F.col("c.hashes").alias("hash"), F.col("c.suspect").alias("suspect"))
-    judged = each.select("rid", "hash", "suspect").join(ownership(each), "hash")
+    known = materialise(ownership(each), "owners")
+    total = known.agg(F.sum("seen")).first()[0] or 0
+    hot = F.broadcast(known.where(F.col("seen") * HOT >= total))
+    slim = each.select("rid", "hash", "suspect")
+    judged = slim.join(hot, "hash").unionByName(slim.join(hot.select("hash"), "hash", "left_anti").join(known.where(F.col("seen") * HOT < total), "hash"))
     live = (F.col("owners") < EXAMPLE_OWNERS) & F.col("suspect")
     return judged.groupBy("rid").agg(F.sum(live.cast("long")).alias("n_live"), F.sum((~live).cast("long")).alias("n_example"), F.max("owners").alias("max_owners"), F.max("repos").alias("max_repos"), F.collect_set(F.when(live, F.col("hash"))).alias("live"))
 
