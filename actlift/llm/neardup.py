@@ -37,6 +37,8 @@ WIDTH, PERCENT = 5, 75
 #: A pair at the threshold of 0.75 shares no bucket with probability (1 - 0.75**5)**48 = 2e-6.
 BANDS, ROWS = 48, 5
 BINS = BANDS * ROWS
+#: Groups that the partners of a hub are dealt to.
+PARTS = 1024
 #: Shingles that a task gathers before it hands them on (and the document that passes it).
 BATCH_SHINGLES = 200_000
 #: Sizes within this ratio form a class of the prefix filter.
@@ -116,30 +118,31 @@ def packed_texts(docs: DataFrame) -> DataFrame:
 
 
 def confirmed(pairs: DataFrame, packs: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the threshold. Rows come ordered by a within a task, so that a hub's
-    set is built once; the joins are on the pair's ends and may be split by AQE."""
+    """The pairs (a, b) whose full sets reach the threshold. A hub's partners are dealt to ``PARTS`` groups, and each group
+    gets the hub's text once, ahead of its partners: a hub of many partners is spread over tasks, its set is built
+    once a group, and no text travels with every pair."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, open_, kept = WordHashes(), zstandard.ZstdDecompressor(), (None, None)
-
-        def full(pack: bytes) -> np.ndarray:
-            return shingle_set(open_.decompress(pack).lower().split(), memo, WIDTH)
-
+        memo, open_, hub, mine = WordHashes(), zstandard.ZstdDecompressor(), None, []
         for batch in batches:
             good = []
-            for pack_a, pack_b in zip(batch.column(2), batch.column(3), strict=True):
-                pack_a = pack_a.as_py()
-                if kept[0] != pack_a:
-                    kept = (pack_a, full(pack_a))
-                a, b = kept[1], full(pack_b.as_py())
-                both = len(np.intersect1d(a, b, assume_unique=True))
-                good.append(100 * both >= PERCENT * (len(a) + len(b) - both) and both > 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))
-
-    left = packs.select(F.col("node").alias("a"), F.col("pack").alias("pack_a"))
-    right = packs.select(F.col("node").alias("b"), F.col("pack").alias("pack_b"))
-    full_pairs = pairs.join(right, "b").join(left, "a").select("a", "b", "pack_a", "pack_b")
-    return full_pairs.sortWithinPartitions("a").mapInArrow(run, "a long, b long").distinct()
+            for a, part, b, pack in zip(*(batch.column(k).to_pylist() for k in (0, 1, 2)), batch.column(3), strict=True):
+                got = shingle_set(open_.decompress(pack.as_py()).lower().split(), memo, WIDTH)
+                if b is None:
+                    at = (a, part)
+                    hub, mine = at, [got] if hub != at else [*mine, got]  # an id of several texts has several sets
+                    continue
+                for one in mine if hub == (a, part) else ():
+                    both = len(np.intersect1d(one, got, assume_unique=True))
+                    if both and 100 * both >= PERCENT * (len(one) + len(got) - both):
+                        good.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in good], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+    part = F.pmod(F.xxhash64("b"), F.lit(PARTS)).cast("int").alias("part")
+    members = pairs.select("a", "b", part).join(packs.withColumnRenamed("node", "b"), "b").select("a", "part", "b", "pack")
+    hubs = pairs.select("a", part).distinct().join(packs.withColumnRenamed("node", "a"), "a").select("a", "part", F.lit(None).cast("long").alias("b"), "pack")
+    dealt = hubs.unionByName(members).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
+    return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
 def _open_nodes(shared: DataFrame, labels: DataFrame) -> DataFrame:
