@@ -26,7 +26,8 @@ def compact(cases: DataFrame, features: Sequence[str], mode: str = "auto") -> Da
 def merge_values(cells: DataFrame, edges: dict[str, Sequence[int]]) -> DataFrame:
     """Interval coding: values between two edges, which no surviving item tells apart, become their lower edge."""
     names = [c for c in cells.columns if c not in ("u", "w")]
-    coded = [F.when(F.col(n).isNotNull(), F.greatest(*[F.when(F.col(n) >= e, F.lit(e)).otherwise(F.lit(min(edges[n]))) for e in edges[n]])).alias(n) if len(edges.get(n, ())) > 1 else F.col(n) for n in names]
+    lower = lambda n: F.greatest(F.lit(min(edges[n])), *[F.when(F.col(n) >= e, F.lit(e)).otherwise(F.lit(min(edges[n]))) for e in edges[n]])
+    coded = [F.when(F.col(n).isNotNull(), lower(n)).alias(n) if edges.get(n) else F.col(n) for n in names]
     return cells.select(*coded, "u", "w").groupBy(*names, "u").agg(F.sum("w").alias("w"))
 
 

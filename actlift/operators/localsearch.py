@@ -35,7 +35,7 @@ class Limits:
     require_actions: bool = False
     cutoff: float = float("-inf")
     population: str = "scan"
-    per_u: bool = False
+    utilities: tuple[int, ...] | None = None
 
 
 @dataclass
@@ -214,7 +214,7 @@ class Search:
         """Judge the roots; call it in one task only, since it counts and emits them."""
         base, hist = self.root()
         count, total = int(hist.sum()), int(hist @ np.arange(self.lim.levels))
-        return [u for u in range(self.lim.levels) if self.judge(0, u, int(base[u]), hist, count, total, 0, [])]
+        return [u for u in self.lim.utilities or range(self.lim.levels) if self.judge(0, u, int(base[u]), hist, count, total, 0, [])]
 
     def run_unit(self, first: int | None, feature: int, alive: list[int]) -> None:
         """One unit of work: the children of the root (first None) or of a first item, for one feature, with the

@@ -1,12 +1,14 @@
 """Mining all actionable patterns, or the k best.
 
-Three ways to count, one result:
+Four ways to count, one result:
 
 * ``subtree``: the weighted cells fit a task (``max_task_cells``, checked): they are broadcast, and the units of the
   search tree (first item, second feature) are spread over the tasks, each searched depth first.
 * ``cuboid``: level by level over DataFrames. A level's candidates join the histograms of their feature sets, which
   one scan of the cells yields by grouping sets; a set of k features has at most d^k rows, whatever the table's size.
 * ``member``: level by level with an explicit membership relation (node, cell), the populations of the paper.
+* ``scan``: level by level; each task passes its cells once for a broadcast block of nodes and counts all their children
+  from one table by value, and the partial histograms are summed by child: no node is a group that one task holds.
 
 ``auto`` takes ``subtree`` where it fits, else ``cuboid``. Only nodes ever reach the driver, and only their counts.
 """
@@ -41,12 +43,15 @@ class MineConfig:
     levels: int = 7
     item_mode: str = "canonical"
     feature_order: tuple[str, ...] | None = None
+    u_order: tuple[int, ...] | None = None
     max_length: int | None = None
     min_length: int = 0
     require_actions: bool = False
     prune_support: bool = True
     prune_gain: str | None = "top_mu"
     prune_topk: bool = True
+    prune_subsets: bool = False
+    interval_coding: bool = False
     mu_mode: str = "paper"
     counting: str = "auto"
     population: str = "scan"
@@ -55,6 +60,7 @@ class MineConfig:
     max_task_cells: int = 2_000_000
     max_task_bytes: int = 128 << 20
     max_block: int = 5_000_000
+    scan_nodes: int = 20_000
     broadcast_rows: int = 200_000
 
     def report(self) -> MineConfig:
@@ -109,17 +115,31 @@ def mine_patterns(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig = M
     shape = cells.agg(F.count("*"), F.sum("w")).first()
     n_cells, n = int(shape[0]), int(shape[1] or 0)
     lim = limits_of(cfg, n, k)
+    if n and cfg.interval_coding and cfg.prune_support:
+        items, edges = _edges(cells, items, order, lim)
+        coded = written(cell_ops.merge_values(cells, edges), "coded")
+        release(cells)
+        cells, n_cells = coded, coded.count()
     counting, fits = cfg.counting, n_cells <= cfg.max_task_cells and n_cells * (len(order) + 9) <= cfg.max_task_bytes
     if counting == "auto":
         counting = "subtree" if fits and cfg.enumerate == "patterns" else "cuboid"
     if not n:
         found, stats = cells.sparkSession.createDataFrame([], PATTERN_FIELDS), Stats()
-    elif counting == "subtree":
-        if not fits:
-            raise ValueError(f"{n_cells} cells of {len(order) + 9} bytes exceed max_task_cells={cfg.max_task_cells} or max_task_bytes={cfg.max_task_bytes}; use counting='cuboid'")
-        found, stats = _subtrees(cells, order, items, matrix, lim)
+    elif counting == "subtree" and not fits:
+        raise ValueError(f"{n_cells} cells of {len(order) + 9} bytes exceed max_task_cells={cfg.max_task_cells} or max_task_bytes={cfg.max_task_bytes}; use counting='cuboid'")
     else:
-        found, stats = _levels(cells, order, items, matrix, lim, cfg, counting)
+        found, stats = None, Stats()
+        # One pass serves all utilities; in a stated order each has a pass of its own, and the k best so far cut the later ones.
+        for some in [(u,) for u in cfg.u_order] if cfg.u_order else [None]:
+            one = replace(lim, utilities=some)
+            part, tally = _subtrees(cells, order, items, matrix, one) if counting == "subtree" else _levels(cells, order, items, matrix, one, cfg, counting)
+            found = part if found is None else found.unionByName(part)
+            for level, row in tally.rows.items():
+                for name, count in row.items():
+                    stats.add(level, name, count)
+            if some and k is not None:
+                best = _kth(found, lim)
+                lim = lim if best is None else replace(lim, cutoff=max(lim.cutoff, best))
     release(cells)
     patterns = with_measures(found, n)
     if k is not None:
@@ -128,6 +148,27 @@ def mine_patterns(cases: DataFrame, matrix: InfluenceMatrix, cfg: MineConfig = M
     return MineResult(patterns, rows, n, counting, time.perf_counter() - began)
 
 
+def _kth(found: DataFrame, lim: Limits) -> float | None:
+    """The gain of the k-th best pattern so far; None before there are k."""
+    best = with_measures(found, lim.n_cases).orderBy(*total_order()).limit(lim.top_k).agg(F.count("*"), F.min("ad")).first()
+    return float(best[1]) if best[0] == lim.top_k else None
+
+
+def _edges(cells: DataFrame, items: list[item_ops.Item], order: Sequence[str], lim: Limits) -> tuple[list[item_ops.Item], dict[str, list[int]]]:
+    """The items that have both supports alone, and per feature the values at which one of them begins, ends, or has its
+    base. What lies between two of these values is told apart by no pattern."""
+    long = cells.select(F.explode(F.array(*[F.struct(F.lit(f).alias("name"), F.col(f).alias("value")) for f in order])).alias("x"), "u", "w").where("x.value is not null")
+    counts = {(r["name"], r["value"], r["u"]): r["n"] for r in long.groupBy("x.name", "x.value", "u").agg(F.sum("w").alias("n")).collect()}
+    left, edges = [], {f: {min((v for n, v, _ in counts if n == f), default=0)} for f in order}
+    for item in items:
+        model = sum(n for (name, v, _), n in counts.items() if name == item.name and item.l <= v <= item.h)
+        base = max((n for (name, v, _), n in counts.items() if name == item.name and v == item.f), default=0)
+        if base >= max(1, lim.min_base) and model >= max(1, lim.min_model):
+            left.append(item)
+            edges[item.name] |= {item.l, item.h + 1, item.f, item.f + 1}
+    return left, {f: sorted(e) for f, e in edges.items()}
+
+
 def mine_top_k(cases: DataFrame, matrix: InfluenceMatrix, k: int, cfg: MineConfig = MineConfig()) -> MineResult:
     return mine_patterns(cases, matrix, cfg, k)
 
@@ -152,7 +193,7 @@ def _subtrees(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item]
     units = [(item.id, j) for item in firsts for j in range(item.feature + 1, len(order))]
     found = spark.createDataFrame(rows, PATTERN_FIELDS)
     slots = max(1, 3 * spark.sparkContext.defaultParallelism)
-    lim = replace(lim, cutoff=root.best.cutoff) if lim.top_k else lim
+    lim = replace(lim, cutoff=max(lim.cutoff, root.best.cutoff)) if lim.top_k else lim
     # One round for all patterns; for the k best a first round of the most promising units, whose cutoff all later tasks share.
     rounds = [units[:slots], units[slots:]] if lim.top_k and lim.prune_topk else [units]
     for some in rounds:
@@ -163,9 +204,8 @@ def _subtrees(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item]
             stats.add(r["u"], r["pattern_key"][1:], r["n"])
         found = found.unionByName(out.where("pattern_key not like '#%'"))
         if lim.top_k and some is not rounds[-1]:
-            best = with_measures(found, lim.n_cases).orderBy(*total_order()).limit(lim.top_k).agg(F.count("*"), F.min("ad")).first()
-            if best[0] == lim.top_k:
-                lim = replace(lim, cutoff=max(lim.cutoff, float(best[1])))
+            best = _kth(found, lim)
+            lim = lim if best is None else replace(lim, cutoff=max(lim.cutoff, best))
     return found, stats
 
 
@@ -205,7 +245,7 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
     hist = cell_ops.root_histogram(cells, lim.levels)
     search = Search(np.empty((0, m), np.int8), np.empty(0), np.empty(0), items, ["" for _ in items], lambda x: "-", replace(lim, top_k=None))
     search.stats = stats
-    alive = [u for u in range(lim.levels) if search.judge(0, u, hist[u], np.array(hist), sum(hist), sum(v * h for v, h in enumerate(hist)), 0, [])]
+    alive = [u for u in lim.utilities or range(lim.levels) if search.judge(0, u, hist[u], np.array(hist), sum(hist), sum(v * h for v, h in enumerate(hist)), 0, [])]
     done = spark.createDataFrame([r for _, r in search.best.heap], PATTERN_FIELDS)
     catalogue = item_ops.to_df(spark, items, matrix).select("item", "feature", "name", "f", "l", "h", F.col("act").alias("i_act"), F.col("forbid").alias("i_forbid"), F.concat_ws(":", "name", F.col("f").cast("string"), F.concat_ws("-", F.col("l").cast("string"), F.col("h").cast("string")), "actions").alias("text"))
     triple = lambda j: (f"f_{j}", f"l_{j}", f"h_{j}")
@@ -227,24 +267,29 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
             *[place(j, c, src) for j in range(m) for c, src in zip(triple(j), ("f", "l", "h"), strict=True)],
         )
         cand = written(cand.withColumn("node", F.monotonically_increasing_id()), "candidates")
+        if cfg.prune_subsets and level > 1:
+            cand, whole = _with_frequent_parts(cand, frontier), cand
+            release(whole)
         size = cand.count()
         if not size:
             release(cand)
             break
         # A level of more candidates than a block is counted and judged block by block: its size costs time, not memory.
-        blocks, judged, steps = -(-size // cfg.max_block), None, None
+        blocks, judged, steps = -(-size // (cfg.scan_nodes if counting == "scan" else cfg.max_block)), None, None
         if counting == "cuboid":
             subsets = sorted(r[0] for r in cand.select("subset").distinct().collect())
             box = written(cell_ops.cuboids(cells, order, subsets, lim.levels), "cuboids")
             small = sum(_size_bound(s, items, m) for s in subsets) <= cfg.broadcast_rows
         for block in range(blocks):
-            some = cand if blocks == 1 else cand.where(F.pmod(F.xxhash64("node"), F.lit(blocks)) == block)
+            some = cand if blocks == 1 else cand.where(F.pmod(F.xxhash64("parent"), F.lit(blocks)) == block)
             if counting == "member":
                 values = catalogue.select("item", F.col("f").alias("at"), F.explode(F.sequence("l", "h")).alias("value"), F.col("feature"))
                 step = members.join(long_cells, "cell").join(F.broadcast(values), ["feature", "value"]).join(some.select("parent", "item", "node"), ["parent", "item"])
                 step = written(step.select("node", "cell", (F.col("in_base") & (F.col("value") == F.col("at"))).alias("in_base"), "u", "w"), "members")
                 steps = step if steps is None else steps.unionByName(step)
                 counted = step.groupBy("node").agg(*ms.level_sums(lim.levels), *ms.level_sums(lim.levels, "b", F.col("in_base")))
+            elif counting == "scan":
+                counted = _scanned(cells, order, some.select("parent", "node", "last", *wide), lim.levels)
             else:
                 same = F.lit(True)
                 for j, f in enumerate(order):
@@ -262,9 +307,9 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
         done = written(done.unionByName(emitted.select(F.concat(F.col("x.u").cast("string"), F.lit("|"), F.array_join("key", ";")).alias("pattern_key"), F.col("x.u").alias("u"), F.lit(level).alias("length"), item_ops.actions_column(matrix, F.col("act")).alias("actionset"), F.col("x.base").alias("base_cnt"), "model_cnt", "util_sum")), "found")
         keep = judged.where("alive2 <> 0")
         if lim.top_k and lim.prune_topk:
-            best = with_measures(done, lim.n_cases).orderBy(*total_order()).limit(lim.top_k).agg(F.count("*"), F.min("ad")).first()
-            if best[0] == lim.top_k:
-                cut = F.lit(float(best[1]) - 1e-12)
+            best = max(lim.cutoff, lim.cutoff if (kth := _kth(done, lim)) is None else kth)
+            if best > float("-inf"):
+                cut = F.lit(best - 1e-12)
                 bits = sum((F.when(F.col("alive2").bitwiseAND(F.lit(1 << u)) != 0, F.when(F.col("top_mean") - u >= cut, F.lit(1 << u)).otherwise(F.lit(0))).otherwise(F.lit(0)) for u in range(lim.levels)), F.lit(0))
                 thinned = keep.withColumn("alive3", bits.cast("long"))
                 lost = thinned.agg(F.sum(F.bit_count("alive2") - F.bit_count("alive3"))).first()[0]
@@ -276,6 +321,53 @@ def _levels(cells: DataFrame, order: Sequence[str], items: list[item_ops.Item],
     return done, stats
 
 
+def _with_frequent_parts(cand: DataFrame, frontier: DataFrame) -> DataFrame:
+    """The candidates all of whose parts (one item left out) are in the frontier, alive for what all of them are alive for:
+    bases, models and optimistic means only shrink as items join, in whatever order."""
+    parts = cand.select("node", F.explode(F.transform(F.sequence(F.lit(1), F.size("key")), lambda k: F.array_join(F.filter("key", lambda _, i: i + 1 != k), ";"))).alias("part"))
+    known = frontier.select(F.array_join("key", ";").alias("part"), F.col("alive").alias("part_alive"))
+    bits = parts.join(known, "part", "left").groupBy("node").agg(F.bit_and(F.coalesce("part_alive", F.lit(0).cast("long"))).alias("parts_alive"))
+    both = cand.join(bits, "node").withColumn("alive", F.col("alive").bitwiseAND(F.col("parts_alive"))).drop("parts_alive")
+    return written(both.where("alive <> 0"), "candidates")
+
+
+def _scanned(cells: DataFrame, order: Sequence[str], cand: DataFrame, levels: int) -> DataFrame:
+    """Histograms of a block of candidates: the block's nodes are broadcast (their number is bounded by the block's), each task
+    passes its cells once per node and counts all its children of a feature from one table by value."""
+    m = len(order)
+    table = cand.orderBy("parent", "last", "node").toArrow()
+    node, last = table.column("node").to_numpy(), table.column("last").to_numpy()
+    f, low, high = (np.stack([np.nan_to_num(table.column(f"{c}_{j}").to_numpy().astype(float), nan=-9).astype(np.int16) for j in range(m)], axis=1) if len(node) else np.empty((0, m), np.int16) for c in "flh")
+    cuts = np.r_[0, np.flatnonzero(np.diff(table.column("parent").to_numpy()) | np.diff(last)) + 1, len(node)] if len(node) else np.zeros(1, int)
+    shared = cells.sparkSession.sparkContext.broadcast((node, last, f, low, high, cuts))
+    names = ["node", *[f"h{v}" for v in range(levels)], *[f"b{v}" for v in range(levels)]]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        node, last, f, low, high, cuts = shared.value
+        total = np.zeros((len(node), 2 * levels), np.int64)
+        for batch in batches:
+            values = np.stack([batch.column(j).to_numpy(zero_copy_only=False) for j in range(m)], axis=1)
+            u, w = (batch.column(j).to_numpy(zero_copy_only=False).astype(np.int64) for j in (m, m + 1))
+            for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+                inside, same = np.ones(len(u), bool), np.ones(len(u), bool)
+                for j in (j for j in range(m) if j != last[a] and f[a, j] >= 0):
+                    inside &= (values[:, j] >= low[a, j]) & (values[:, j] <= high[a, j])
+                    same &= values[:, j] == f[a, j]
+                top = int(high[a:b, last[a]].max()) + 1
+                for rows, at in ((inside, 0), (same, levels)):
+                    rows = rows & (values[:, last[a]] >= 0) & (values[:, last[a]] < top)
+                    by = np.bincount(values[rows, last[a]].astype(np.int64) * levels + u[rows], weights=w[rows], minlength=top * levels).reshape(top, levels).astype(np.int64)
+                    upto = np.vstack([np.zeros(levels, np.int64), by.cumsum(axis=0)])
+                    of = (low, high) if at == 0 else (f, f)
+                    total[a:b, at : at + levels] += upto[of[1][a:b, last[a]] + 1] - upto[of[0][a:b, last[a]]]
+        some = np.flatnonzero(total.any(axis=1))
+        yield pa.RecordBatch.from_arrays([pa.array(node[some]), *[pa.array(total[some, c]) for c in range(2 * levels)]], names)
+
+    slim = cells.select(*[F.coalesce(F.col(c), F.lit(-1)).cast("int").alias(c) for c in order], F.col("u").cast("int").alias("u"), "w")
+    parts = slim.mapInArrow(run, ", ".join(f"{c} long" for c in names))
+    return parts.groupBy("node").agg(*[F.sum(c).alias(c) for c in names[1:]])
+
+
 def _size_bound(subset: int, items: list[item_ops.Item], m: int) -> int:
     """Most rows that a set of features can have: the product of its scales."""
     out = 1

@@ -200,11 +200,15 @@ for _name, _features, _m, _cfg in (
     ("mine_all_cuboid", MAX4, M_MAX4, MineConfig(counting="cuboid")),
     ("mine_all_member", PAIR, wl.matrix("max", "orders", PAIR), MineConfig(counting="member")),
     ("mine_all_partitioned", MAX4, M_MAX4, MineConfig(population="partitioned")),
+    ("mine_all_scan", PAIR, wl.matrix("max", "orders", PAIR), MineConfig(counting="scan")),
+    ("mine_all_u_order", MAX4, M_MAX4, MineConfig(u_order=tuple(range(6, -1, -1)))),
+    ("mine_all_coded", MAX4, M_MAX4, MineConfig(sigma1="0.02", interval_coding=True)),
+    ("mine_all_subset_check", PAIR, wl.matrix("max", "orders", PAIR), MineConfig(counting="cuboid", prune_subsets=True)),
     ("mine_all_literal", MIXED4, M_MIXED, MineConfig(item_mode="literal")),
     ("mine_all_reordered", ("f13", "f1", "f10", "f8"), wl.matrix("max", "orders", ("f13", "f1", "f10", "f8")), _BASIC),
 ):
     QUERIES[_name] = run(_features, _m, _cfg)
-    ORACLES[_name] = _found(_features, _m, range(len(_features) + 1), mode=_cfg.item_mode)
+    ORACLES[_name] = _found(_features, _m, range(len(_features) + 1), sigma1=_cfg.sigma1, mode=_cfg.item_mode)
 QUERIES["mine_all_outlier"] = run(MAX4, M_MAX4, MineConfig.outlier_preset())
 ORACLES["mine_all_outlier"] = _found(MAX4, M_MAX4, _ALL4, sigma2="0.5")
 
@@ -234,6 +238,8 @@ for _case, _levels in (("docs", 2), ("events", 7), ("customers", 7)):
 
 QUERIES["mine_topk"] = run(MAX4, M_MAX4, _BASIC, 100)
 ORACLES["mine_topk"] = _found(MAX4, M_MAX4, _ALL4, f"ORDER BY {sql.ORDER.replace('ad DESC', 'found.ad DESC')} LIMIT 100")
+QUERIES["mine_topk_u_order"] = run(MAX4, M_MAX4, MineConfig(u_order=tuple(range(7))), 100)
+ORACLES["mine_topk_u_order"] = ORACLES["mine_topk"]
 QUERIES["mine_topk_cuboid"] = run(MAX4, M_MAX4, MineConfig(counting="cuboid"), 10)
 ORACLES["mine_topk_cuboid"] = _found(MAX4, M_MAX4, _ALL4, f"ORDER BY {sql.ORDER.replace('ad DESC', 'found.ad DESC')} LIMIT 10")
 QUERIES["mine_topk_report"] = run(wl.SIX, M_SIX, _BASIC.report(), 5)

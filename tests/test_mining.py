@@ -62,6 +62,8 @@ def got(result):
 @pytest.mark.parametrize("more", [
     {}, {"counting": "cuboid"}, {"counting": "member"}, {"population": "partitioned"}, {"prune_gain": None}, {"prune_gain": "max"}, {"prune_gain": "base_aware"}, {"mu_mode": "tight"},
     {"prune_support": False}, {"counting": "cuboid", "enumerate": "itemsets"}, {"compaction": "always"}, {"counting": "cuboid", "prune_gain": "base_aware"}, {"item_mode": "literal"},
+    {"counting": "scan"}, {"counting": "scan", "scan_nodes": 7}, {"counting": "cuboid", "max_block": 9}, {"counting": "member", "max_block": 9}, {"counting": "cuboid", "prune_subsets": True},
+    {"u_order": (3, 0, 2, 1)}, {"counting": "cuboid", "u_order": (0, 1, 2, 3)}, {"interval_coding": True}, {"counting": "scan", "interval_coding": True, "prune_subsets": True},
 ])
 def test_every_way_gives_the_brute_force_answers(cases, more):
     cfg = MineConfig(sigma1=CFG.sigma1, sigma2=CFG.sigma2, sigma3=CFG.sigma3, levels=4, **more)
@@ -90,6 +92,37 @@ def test_top_k_is_the_head_of_all(cases, k, counting):
         assert top.total("generated") <= mine.mine_patterns(cases, MATRIX, cfg).total("generated")
 
 
+@pytest.mark.parametrize("k", [3, 60])
+@pytest.mark.parametrize("counting", ["subtree", "cuboid"])
+def test_utilities_in_a_stated_order_give_the_same_head(cases, k, counting):
+    cfg = MineConfig(sigma1="0.02", sigma2="0.1", sigma3="0", levels=4, counting=counting, u_order=(0, 1, 2, 3))
+    head = [r["pattern_key"] for r in baselines.mine_then_limit(cases, MATRIX, k, CFG.__class__(sigma1="0.02", sigma2="0.1", sigma3="0", levels=4)).collect()]
+    assert [r["pattern_key"] for r in mine.mine_top_k(cases, MATRIX, k, cfg).patterns.orderBy(*mine.total_order()).collect()] == head
+
+
+def test_interval_coding_merges_values_and_keeps_answers(cases, monkeypatch):
+    cfg = MineConfig(sigma1="0.15", sigma2="0.1", sigma3="-1", levels=4, interval_coding=True)
+    seen, real = [], mine.cell_ops.merge_values
+
+    def spy(cells, edges):
+        out = real(cells, edges)
+        seen.extend(tuple(c.agg(F.count("*"), F.sum("w")).first()) for c in (cells, out))
+        return out
+
+    monkeypatch.setattr(mine.cell_ops, "merge_values", spy)
+    found = mine.mine_patterns(cases, MATRIX, cfg)
+    assert got(found) == brute(rows(), cfg)
+    assert got(found)
+    (before, weight), (after, same) = seen
+    assert after < before
+    assert weight == same
+
+
+def test_subset_check_cuts_candidates(cases):
+    run = lambda **m: mine.mine_patterns(cases, MATRIX, MineConfig(sigma1="0.02", sigma2="0.3", sigma3="1", levels=4, counting="cuboid", **m)).total("generated")
+    assert run(prune_subsets=True) < run()
+
+
 def test_report_preset_and_lengths(cases):
     full = {k: v for k, v in brute(rows(), CFG).items() if v[3] != "-" and not k.endswith("|")}
     assert got(mine.mine_patterns(cases, MATRIX, CFG.report())) == full
