@@ -6,6 +6,7 @@ broadcast of proven size; a rarer word is encoded by the task that meets it, onc
 memory lasts. Either way ids go back by position. Decoding joins the sequence of ids with the vocabulary's pieces (fixed
 size, in every worker) by a columnar gather, and joins each text's pieces; it reads nothing but the ids.
 
+``encode_joined`` and ``decode_joined`` do both by joins alone, with the same results, where moving every token is affordable.
 Words are split by a fast form of the default vocabulary's own normaliser and splitter, if the file has exactly those;
 any other file goes through the library's, and decodes by its own decoder if it has one.
 
@@ -162,13 +163,19 @@ def word_table(docs: DataFrame, path: str, table_words: int = TABLE_WORDS) -> Da
     counts = materialise(count_words(docs, path), "words")
     total = counts.agg(F.sum("n")).first()[0] or 0
 
+    return _encoded(counts.where(F.col("n") * F.lit(table_words) >= F.lit(total)), path)
+
+
+def _encoded(counts: DataFrame, path: str) -> DataFrame:
+    """(word, n) -> (word, n, ids)."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = _codec(path)
         for batch in batches:
             ids = [codec.encode_word(w) for w in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.binary())], ["word", "n", "ids"])
 
-    return counts.where(F.col("n") * F.lit(table_words) >= F.lit(total)).mapInArrow(run, "word string, n long, ids binary")
+    return counts.mapInArrow(run, "word string, n long, ids binary")
 
 
 class _Words(dict):
@@ -235,6 +242,56 @@ def decode(df: DataFrame, path: str | None = None, ids: str = "ids", out: str =
     return df.withColumn(out, run(F.col(ids)))
 
 
+def encode_joined(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
+    """``encode`` with the table of all distinct words, each encoded once, joined back by position: frequent words meet their
+    tokens by broadcast, the others through a shuffle, and every token moves to its text. See README for its cost."""
+    path, row = path or tokenizer_path(), unused(docs, "row")
+    held = materialise(docs.withColumn(row, F.monotonically_increasing_id()), "numbered")
+
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = _codec(path)
+        for batch in batches:
+            for name, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                words = codec.words(text.as_py())
+                for lo in range(0, len(words), 100_000):
+                    some = words[lo : lo + 100_000]
+                    yield pa.RecordBatch.from_arrays([pa.array([name] * len(some), pa.int64()), pa.array(range(lo, lo + len(some)), pa.int64()), pa.array(some, pa.string())], ["row", "pos", "word"])
+
+    tokens = held.select(row, "text").mapInArrow(split, "row long, pos long, word string")
+    counts = materialise(count_words(held, path), "words")
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    table = materialise(_encoded(counts, path), "table")
+    often = F.col("n") * F.lit(table_words) >= F.lit(total)
+    hot = F.broadcast(table.where(often).select("word", "ids"))
+    placed = tokens.join(hot, "word").unionByName(tokens.join(hot.select("word"), "word", "left_anti").join(table.where(~often).select("word", "ids"), "word"))
+    whole = placed.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("pos", F.hex("ids").alias("ids")))).alias("t")).select(F.col("row").alias(row), F.unhex(F.array_join("t.ids", "")).alias("ids"))
+    keep = [n for n in docs.columns if n not in ("n_tokens", "ids")]
+    ids = F.coalesce("ids", F.lit("").cast("binary"))
+    return held.select(row, *keep).join(whole, row, "left").select(*keep, (F.octet_length(ids) / 4).cast("long").alias("n_tokens"), ids.alias("ids"))
+
+
+def decode_joined(df: DataFrame, path: str | None = None, ids: str = "ids", out: str = "decoded") -> DataFrame:
+    """``decode`` by a join of every id with the vocabulary's (id, piece) table, which is broadcast (fixed size), and a shuffle
+    that puts the pieces together by text. Only for vocabularies without a decoder of their own. See README for its cost."""
+    path, row = path or tokenizer_path(), unused(df, "row")
+    codec = _codec(path)
+    if not codec.blanks:
+        raise ValueError("the file has a decoder of its own: pieces cannot be joined one by one")
+    held = materialise(df.withColumn(row, F.monotonically_increasing_id()), "numbered")
+    vocabulary = F.broadcast(df.sparkSession.createDataFrame(list(enumerate(codec.pieces)), "id long, piece string"))
+
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for name, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                got = np.frombuffer(raw or b"", "<u4").astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(got), name)), pa.array(np.arange(len(got))), pa.array(got)], ["row", "pos", "id"])
+
+    pieces = held.select(row, ids).mapInArrow(split, "row long, pos long, id long").join(vocabulary, "id")
+    whole = pieces.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("pos", "piece"))).alias("t")).select(F.col("row").alias(row), F.array_join("t.piece", " ").alias("decoded_text"))
+    text = F.when(F.col(ids).isNotNull(), F.coalesce("decoded_text", F.lit(""))).alias(out)
+    return held.join(whole, row, "left").select(*[c for c in df.columns if c != out], text)
+
+
 def digest(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
     """doc_id, n_tokens, hashes of ids and of the text decoded from the text's sequence of ids."""
 

@@ -212,6 +212,17 @@ def test_ids_and_texts_of_either_vocabulary(spark, name):
         assert (r["n_tokens"], r["decoded"]) == (len(want), tok.decode(want, skip_special_tokens=False))
 
 
+def test_joins_by_position_give_the_same_ids_and_texts(spark):
+    texts = [r["text"] for r in queries.table(spark, DIR, "documents").limit(40).collect()] + ["Hello  World's <|endoftext|>", "", None, "the the the", "the the the"]
+    docs = spark.createDataFrame([(k, t, 5) for k, t in enumerate(texts)], "doc_id long, text string, row int")
+    pick = lambda df: sorted(map(tuple, df.select("doc_id", "row", "n_tokens", "ids", "decoded").collect()))
+    want = pick(bpe.decode(bpe.encode(docs)))
+    assert pick(bpe.decode_joined(bpe.encode_joined(docs, table_words=30))) == want
+    assert bpe.decode_joined(bpe.encode_joined(docs.where("false"))).count() == 0
+    lost = spark.createDataFrame([(1, None), (2, b"")], "doc_id long, ids binary")
+    assert sorted(map(tuple, bpe.decode_joined(lost).select("doc_id", "decoded").collect())) == [(1, None), (2, "")]
+
+
 def test_redaction_cuts_what_was_confirmed_and_nothing_else(spark):
     texts = ["mail joe@x.de now", "1234567890123456 300.1.1.1", "4111 1111 1111 1111, 10.0.0.1", "pay DE89 3704 0044 0532 0130 00 BANK", "+1 (555) 123-4567.", None, "", "a@b.c 1.2.3.4 a@b.c"]
     df = spark.createDataFrame([(k, t, "own") for k, t in enumerate(texts)], "doc_id long, text string, spans string")
