@@ -435,10 +435,11 @@ def test_models_with_odd_rows_and_without_labels(spark, real):
     docs = table(spark, ODD)
     none = real[1].where("false")
     assert [r["score"] for r in quality.digest(docs, none).collect()] == [0.5] * len(ODD)
-    assert all(abs(r["score"] - 0.5) < 1e-6 for r in toxicity.digest(docs, none).collect())
+    assert all(r["score"] < 0.5 and not r["predicted"] for r in toxicity.digest(docs, none).collect())
     nulls = spark.createDataFrame([(0, None, None), (None, 1, 1), (1, 1, 0), (2, 0, 1)], "doc_id long, quality int, toxic int")
     assert quality.digest(docs, nulls).count() == toxicity.digest(docs, nulls).count() == len(ODD)
     assert toxicity.reject_toxic(docs, none).columns == docs.columns
+    assert toxicity.reject_toxic(docs, none).count() == len(ODD)
     assert quality.digest(docs.where("false"), none).count() == 0
 
 
@@ -449,6 +450,7 @@ def test_isotonic_is_monotone_and_keeps_the_mean():
     rate = quality.isotonic(total, good)
     assert (np.diff(rate) >= -1e-12).all()
     assert ((rate >= 0) & (rate <= 1)).all()
+    assert (rate * total).sum() == pytest.approx(good.sum())
 
 
 # --- pipeline --------------------------------------------------------------------------------------------------------
