@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
+import sys
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -82,10 +88,24 @@ def cut_spans(text: Column, spans: Column) -> Column:
     return F.aggregate(spans, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
 
 
+def slim(run):
+    """A task function whose worker gives its memory back when the task ends: workers live on between tasks, and what
+    they keep counts against the executor."""
+
+    @functools.wraps(run)
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        if sys.platform == "linux":
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return whole
+
+
 class WordHashes(dict):
     """bytes -> stable 64-bit hash, remembered; bounded, so that a task's memory does not grow with its words."""
 
-    LIMIT = 400_000
+    LIMIT = 150_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.LIMIT:
