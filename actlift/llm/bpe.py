@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import materialise, slim, unused
+from .shared import materialise, trimmed, unused
 
 TABLE_WORDS = 100_000
 MEMO_WORDS = 150_000
@@ -155,7 +155,7 @@ def count_words(docs: DataFrame, path: str) -> DataFrame:
                     yield flush()
         yield flush()
 
-    return docs.select("text").mapInArrow(slim(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(trimmed(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def word_table(docs: DataFrame, path: str, table_words: int = TABLE_WORDS) -> DataFrame:
@@ -175,7 +175,7 @@ def _encoded(counts: DataFrame, path: str) -> DataFrame:
             ids = [codec.encode_word(w) for w in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.binary())], ["word", "n", "ids"])
 
-    return counts.mapInArrow(slim(run), "word string, n long, ids binary")
+    return counts.mapInArrow(trimmed(run), "word string, n long, ids binary")
 
 
 class _Words(dict):
@@ -215,7 +215,7 @@ def _per_text(docs: DataFrame, keep: list[str], path: str, table_words: int, col
                 new = [pa.array([m[k] for m in made], kind) for k, (_, _, kind) in enumerate(columns)]
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], *new], [*keep, *(c[0] for c in columns)])
 
-    return docs.select(*keep, F.col("text").alias(unused(docs.select(*keep), "whole"))).mapInArrow(slim(run), fields)
+    return docs.select(*keep, F.col("text").alias(unused(docs.select(*keep), "whole"))).mapInArrow(trimmed(run), fields)
 
 
 def encode(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
@@ -257,7 +257,7 @@ def encode_joined(docs: DataFrame, path: str | None = None, table_words: int = T
                     some = words[lo : lo + 100_000]
                     yield pa.RecordBatch.from_arrays([pa.array([name] * len(some), pa.int64()), pa.array(range(lo, lo + len(some)), pa.int64()), pa.array(some, pa.string())], ["row", "pos", "word"])
 
-    tokens = held.select(row, "text").mapInArrow(slim(split), "row long, pos long, word string")
+    tokens = held.select(row, "text").mapInArrow(trimmed(split), "row long, pos long, word string")
     counts = materialise(count_words(held, path), "words")
     total = counts.agg(F.sum("n")).first()[0] or 0
     table = materialise(_encoded(counts, path), "table")
@@ -286,7 +286,7 @@ def decode_joined(df: DataFrame, path: str | None = None, ids: str = "ids", out:
                 got = np.frombuffer(raw or b"", "<u4").astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(got), name)), pa.array(np.arange(len(got))), pa.array(got)], ["row", "pos", "id"])
 
-    pieces = held.select(row, ids).mapInArrow(slim(split), "row long, pos long, id long").join(vocabulary, "id")
+    pieces = held.select(row, ids).mapInArrow(trimmed(split), "row long, pos long, id long").join(vocabulary, "id")
     whole = pieces.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("pos", "piece"))).alias("t")).select(F.col("row").alias(row), F.array_join("t.piece", " ").alias("decoded_text"))
     text = F.when(F.col(ids).isNotNull(), F.coalesce("decoded_text", F.lit(""))).alias(out)
     return held.join(whole, row, "left").select(*[c for c in df.columns if c != out], text)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import WordHashes, materialise, release, rolling, slim, unused, word_hashes
+from .shared import WordHashes, materialise, release, rolling, trimmed, unused, word_hashes
 from .toxicity import WORDS
 
 MIN_RUN, COVERAGE = 5, 0.5
@@ -184,7 +184,7 @@ def with_hits(docs: DataFrame, benchmark: DataFrame, out: str = "hits", limit: i
                     new.append(have + [dict(zip(("item_id", "coverage", "tiles"), g, strict=True)) for g in got])
                 yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)) for n in names] + [pa.array(new, kind)], [*names, out])
 
-        passed = done.mapInArrow(slim(run), f"{fields}, `{out}` {HITS}")
+        passed = done.mapInArrow(trimmed(run), f"{fields}, `{out}` {HITS}")
         if not last:
             before, passed = done, materialise(passed, "hits")
             release(before)

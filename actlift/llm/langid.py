@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import crc_mod, materialise, release, slim
+from .shared import crc_mod, materialise, release, trimmed
 
 #: Bound of the training sample: so many rows of a language, in expectation.
 ROWS_PER_LANGUAGE = 1_500
@@ -181,7 +181,7 @@ def training_words(labelled: DataFrame) -> DataFrame:
                 yield flush()
         yield flush()
 
-    return labelled.select("text", "lang").mapInArrow(slim(run), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    return labelled.select("text", "lang").mapInArrow(trimmed(run), "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
 
 
 def _expected(counts: DataFrame, langs: list[str], probs: np.ndarray, path: str) -> np.ndarray:
@@ -202,7 +202,7 @@ def _expected(counts: DataFrame, langs: list[str], probs: np.ndarray, path: str)
         at = np.nonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at[0]), pa.array(at[1]), pa.array(total[at])], ["piece", "lang", "uses"])
 
-    rows = counts.select("lang", "word", "n").mapInArrow(slim(run), "piece long, lang long, uses long").groupBy("piece", "lang").agg(F.sum("uses").alias("uses")).toArrow()
+    rows = counts.select("lang", "word", "n").mapInArrow(trimmed(run), "piece long, lang long, uses long").groupBy("piece", "lang").agg(F.sum("uses").alias("uses")).toArrow()
     out = np.zeros(probs.shape)
     out[rows.column(0).to_numpy(), rows.column(1).to_numpy()] = rows.column(2).to_numpy() / UNIT
     return out
@@ -270,7 +270,7 @@ def predict(docs: DataFrame, model: dict) -> DataFrame:
 
     slim = docs.select("doc_id", (crc_mod("doc_id", 3) == 1).alias("held_out"), "text")
     kind = slim.schema["doc_id"].dataType.simpleString()
-    return slim.mapInArrow(slim(run), f"doc_id {kind}, held_out boolean, lang_pred string, score double")
+    return slim.mapInArrow(trimmed(run), f"doc_id {kind}, held_out boolean, lang_pred string, score double")
 
 
 def digest(docs: DataFrame) -> DataFrame:

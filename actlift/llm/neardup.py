@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graphs import components
-from .shared import WordHashes, ascii_words, materialise, mix64, release, shingle_set, slim, unused
+from .shared import WordHashes, ascii_words, materialise, mix64, release, shingle_set, trimmed, unused
 
 WIDTH, PERCENT = 5, 75
 #: A pair at the threshold of 0.75 shares no bucket with probability (1 - 0.75**5)**48 = 2e-6.
@@ -102,7 +102,7 @@ def sketches(docs: DataFrame) -> DataFrame:
                 flat = np.concatenate(keys) if keys else np.empty(0, np.int64)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(prints, pa.binary()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], ["doc_id", "n", "fp", "keys"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(slim(run), "doc_id long, n long, fp binary, keys array<long>")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(trimmed(run), "doc_id long, n long, fp binary, keys array<long>")
 
 
 def packed_texts(docs: DataFrame) -> DataFrame:
@@ -114,7 +114,7 @@ def packed_texts(docs: DataFrame) -> DataFrame:
             packs = [press.compress((t.as_py() or "").encode("utf-8", "surrogatepass")) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(packs, pa.binary())], ["node", "pack"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("node"), "text").where("node is not null").mapInArrow(slim(run), "node long, pack binary")
+    return docs.select(F.col("doc_id").cast("long").alias("node"), "text").where("node is not null").mapInArrow(trimmed(run), "node long, pack binary")
 
 
 def confirmed(pairs: DataFrame, packs: DataFrame) -> DataFrame:
@@ -142,7 +142,7 @@ def confirmed(pairs: DataFrame, packs: DataFrame) -> DataFrame:
     members = pairs.select("a", "b", part).join(packs.withColumnRenamed("node", "b"), "b").select("a", "part", "b", "pack")
     hubs = pairs.select("a", part).distinct().join(packs.withColumnRenamed("node", "a"), "a").select("a", "part", F.lit(None).cast("long").alias("b"), "pack")
     dealt = hubs.unionByName(members).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
-    return dealt.mapInArrow(slim(run), "a long, b long").distinct()
+    return dealt.mapInArrow(trimmed(run), "a long, b long").distinct()
 
 
 def _open_nodes(shared: DataFrame, labels: DataFrame) -> DataFrame:
@@ -193,7 +193,7 @@ def residual_pairs(members: DataFrame, packs: DataFrame) -> DataFrame:
                     rows, held = [], 0
             yield table(rows)
 
-    each = members.join(packs, "node").select("node", "comp", "pack").mapInArrow(slim(shred), "node long, comp long, n int, shingle long")
+    each = members.join(packs, "node").select("node", "comp", "pack").mapInArrow(trimmed(shred), "node long, comp long, n int, shingle long")
     each = materialise(each, "shingles")
     live = each.groupBy("shingle").agg(F.count("*").alias("df"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("shingle", "df")
     lists = each.join(live, "shingle").groupBy("node", "comp", "n").agg(F.collect_list(F.struct("df", "shingle")).alias("live")).where(F.size("live") * 100 >= F.col("n") * PERCENT)
@@ -209,7 +209,7 @@ def residual_pairs(members: DataFrame, packs: DataFrame) -> DataFrame:
             columns = list(zip(*out, strict=True)) if out else [()] * 5
             yield pa.RecordBatch.from_arrays([pa.array(list(v), t) for v, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()), strict=True)], ["node", "comp", "own", "other", "shingle"])
 
-    firsts = materialise(lists.withColumn("live", F.array_sort("live")).mapInArrow(slim(prefixes), "node long, comp long, own int, other int, shingle long"), "prefixes")
+    firsts = materialise(lists.withColumn("live", F.array_sort("live")).mapInArrow(trimmed(prefixes), "node long, comp long, own int, other int, shingle long"), "prefixes")
     x, y = firsts.alias("x"), firsts.alias("y")
     meet = (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.own") == F.col("y.other")) & (F.col("x.other") == F.col("y.own")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.comp") != F.col("y.comp"))
     return x.join(y, meet).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()

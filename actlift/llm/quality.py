@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import crc_mod, materialise, release, slim
+from .shared import crc_mod, materialise, release, trimmed
 
 FEATURES, SEED, RIDGE, WIDTH, GRID = 192, 20, 3.0, 2.5, 400
 ODD_ENDS = re.compile(rb"[^\sA-Za-z0-9\x80-\xff.,;:?!'\")\]]{2,}(?=\s|$)")
@@ -76,7 +76,7 @@ def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)) for n in names] + [pa.array(got, pa.list_(pa.float64()))], [*names, "stats"])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if f.name in names)
-    return docs.select(*names, text).mapInArrow(slim(run), f"{fields}, stats array<double>")
+    return docs.select(*names, text).mapInArrow(trimmed(run), f"{fields}, stats array<double>")
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -101,7 +101,7 @@ def _summed(rows: DataFrame, part, width: int) -> np.ndarray:
         sums = np.sum([x.values.to_numpy() for x in group.column("sums").combine_chunks()], axis=0)
         return pa.table({"line": group.column("line")[:1], "sums": pa.array([sums], pa.list_(pa.float64()))})
 
-    parts = rows.select("y", "stats").mapInArrow(slim(run), "line long, sums array<double>")
+    parts = rows.select("y", "stats").mapInArrow(trimmed(run), "line long, sums array<double>")
     got = parts.groupBy("line").applyInArrow(add, "line long, sums array<double>").toArrow()
     out = np.zeros((width, len(got.column(1)[0]) if len(got) else 1))
     for line, sums in zip(got.column(0).to_pylist(), got.column(1), strict=True):
@@ -178,7 +178,7 @@ def predict_statistics(stats: DataFrame, model: dict) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(score, pa.float64()), pa.array((score >= 0.3).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
     slim = stats.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), "stats")
-    return slim.mapInArrow(slim(run), f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, held_out boolean, score double, predicted int")
+    return slim.mapInArrow(trimmed(run), f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, held_out boolean, score double, predicted int")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -88,7 +88,7 @@ def cut_spans(text: Column, spans: Column) -> Column:
     return F.aggregate(spans, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
 
 
-def slim(run):
+def trimmed(run):
     """A task function whose worker gives its memory back when the task ends: workers live on between tasks, and what
     they keep counts against the executor."""
 

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import WordHashes, crc_mod, mix64, slim, unused, word_hashes
+from .shared import WordHashes, crc_mod, mix64, trimmed, unused, word_hashes
 
 ROWS_PER_CLASS = 4_000
 #: Bound of the learner's memory: features of all rows together (4 bytes each), and one row more.
@@ -109,8 +109,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows_per_class
         at = np.r_[np.flatnonzero(w[:-1]), 2**BITS]  # the intercept always, so that no row means nothing learnt
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(w[at])], ["slot", "weight"])
 
-    ordered = sample.mapInArrow(slim(shred), "y int, at double, singles int, slots array<int>").repartition(1).sortWithinPartitions("at", "y", "singles", "slots")
-    rows = ordered.mapInArrow(slim(learn), "slot long, weight double").toArrow()
+    ordered = sample.mapInArrow(trimmed(shred), "y int, at double, singles int, slots array<int>").repartition(1).sortWithinPartitions("at", "y", "singles", "slots")
+    rows = ordered.mapInArrow(trimmed(learn), "slot long, weight double").toArrow()
     if not len(rows):
         return {"slots": np.empty(0, np.int32), "values": np.empty(0), "bias": float(np.log(UNKNOWN / (1 - UNKNOWN)))}
     slots, values = rows.column(0).to_numpy(), rows.column(1).to_numpy()
@@ -134,7 +134,7 @@ def with_score(docs: DataFrame, model: dict, text: str = "text", out: str = "sco
             yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(n)) for n in names] + [pa.array(score, pa.float64())], [*names, out])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if f.name != out)
-    return docs.select(*names).mapInArrow(slim(run), f"{fields}, `{out}` double")
+    return docs.select(*names).mapInArrow(trimmed(run), f"{fields}, `{out}` double")
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
