@@ -34,7 +34,7 @@ from .shared import materialise, trimmed, unused
 TABLE_WORDS = 100_000
 MEMO_WORDS = 150_000
 #: Most bytes of pieces that one gather may make (a string array holds 2 GB).
-DECODE_BYTES = 1 << 28
+DECODE_BYTES = 1 << 26
 DEFAULT_TOKENIZER = "word_bpe_49k.json"
 
 
@@ -292,11 +292,12 @@ def decode_joined(df: DataFrame, path: str | None = None, ids: str = "ids", out:
     return held.join(whole, row, "left").select(*[c for c in df.columns if c != out], text)
 
 
-def digest(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS) -> DataFrame:
-    """doc_id, n_tokens, hashes of ids and of the text decoded from the text's sequence of ids."""
+def digest(docs: DataFrame, path: str | None = None, table_words: int = TABLE_WORDS, keep: tuple[str, ...] = ("doc_id",), with_ids: bool = False) -> DataFrame:
+    """The kept columns, n_tokens, hashes of ids and of the text decoded from the text's sequence of ids, and the ids on
+    request: encoding and decoding in one pass, so that neither texts nor decoded texts travel back."""
 
-    def make(codec: WordCodec, texts: list[bytes]) -> list[tuple[int, str, str]]:
-        return [(len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(text.encode()).hexdigest()) for ids, text in zip(texts, codec.decode_column(texts), strict=True)]
+    def make(codec: WordCodec, texts: list[bytes]) -> list[tuple]:
+        return [(len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(text.encode()).hexdigest(), ids) for ids, text in zip(texts, codec.decode_column(texts), strict=True)]
 
-    columns = [("n_tokens", "long", pa.int64()), ("ids_sha256", "string", pa.string()), ("decoded_sha256", "string", pa.string())]
-    return _per_text(docs, ["doc_id"], path or tokenizer_path(), table_words, columns, make)
+    columns = [("n_tokens", "long", pa.int64()), ("ids_sha256", "string", pa.string()), ("decoded_sha256", "string", pa.string()), ("ids", "binary", pa.binary())]
+    return _per_text(docs, list(keep), path or tokenizer_path(), table_words, columns if with_ids else columns[:3], make)
