@@ -8,7 +8,6 @@ columns of ``documents``. Null or empty texts are clean, unlinked and encode to
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from actlift.llm import bpe, decontaminate, neardup, secrets, toxicity
 from actlift.llm.shared import materialise, release
@@ -31,8 +30,7 @@ def cut_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    done = bpe.decode(bpe.encode(docs.select("doc_id", "lang", "source", "text")))
-    return done.select("doc_id", "lang", "source", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"), "ids")
+    return bpe.digest(docs, keep=("doc_id", "lang", "source"), with_ids=True)
 
 
 STAGES = [
