@@ -14,6 +14,7 @@ from actlift.operators.influence import InfluenceMatrix
 from actlift.operators.items import catalogue, item_text
 from actlift.operators.localsearch import Limits, Search
 from actlift.operators.mine import MineConfig
+from actlift.plans import registry
 from actlift.plans import workloads as wl
 
 SPECS = [FeatureSpec(f"f{k}", 0, 2) for k in (1, 2, 3)]
@@ -77,3 +78,13 @@ def test_cents_and_ratios_round_as_stated(spark):
     assert got == plain
     ratios = spark.createDataFrame([(7, 2), (-7, 2), (0, 3), (None, 3)], "a long, b long").select(wl.whole(F.col("a"), F.col("b"))).collect()
     assert [r[0] for r in ratios] == [3, -4, 0, None]
+
+
+OVER_CASES = "allowed_actions bounding_actions dest_range_set dest_range_single dest_space item_extensions items_bound items_canonical items_canonical_max items_canonical_narrow items_canonical_small items_literal".split()
+
+
+@pytest.mark.parametrize("name", OVER_CASES)
+def test_ranges_and_items_are_those_of_the_cases_of_a_table(spark, name):
+    df = registry.queries()[name](spark, "/root/testdata/sf0.001")
+    assert "lineitem.parquet" in df._jdf.queryExecution().toString()
+    assert "cases" in df.columns
