@@ -26,6 +26,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 INDEX_ROWS, LEVELS = 8_192, 16
+#: Segments that are added together.
+ROUND = 48
 #: Largest sum of products that is left to 64-bit arithmetic.
 SAFE = 2.0**61
 
@@ -39,37 +41,48 @@ class ImpactIndex:
         self.step = np.maximum(1, -(-(self.high - self.low + 1) // LEVELS))
         up = (self.vectors - self.low) // self.step  # level of an impact counted from the low end
         down = (self.high - self.vectors) // self.step
-        self.sides = tuple(self._segments(x) for x in (up, down))
+        self.dim, self.side, self.level, self.below, self.rows = self._segments(up, down)
 
     @staticmethod
-    def _segments(level: np.ndarray) -> list[list[tuple[int, np.ndarray]]]:
-        out = []
-        for d in range(level.shape[1]):
-            order = np.argsort(-level[:, d], kind="stable")
-            values = level[order, d]
-            cuts = np.r_[0, np.flatnonzero(np.diff(values)) + 1, len(values)]
-            out.append([(int(values[a]), order[a:b]) for a, b in zip(cuts[:-1], cuts[1:], strict=True) if values[a] > 0])
-        return out
+    def _segments(*sides: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, list[np.ndarray]]:
+        """Per segment its dimension, side, level, the next level that its dimension has below it (0 at the end), and its rows."""
+        table, rows = [], []
+        for side, level in enumerate(sides):
+            for d in range(level.shape[1]):
+                order = np.argsort(-level[:, d], kind="stable")
+                values = level[order, d]
+                cuts = np.r_[0, np.flatnonzero(np.diff(values)) + 1, len(values)]
+                some = [(int(values[a]), order[a:b]) for a, b in zip(cuts[:-1], cuts[1:], strict=True) if values[a] > 0]
+                table += [(d, side, v, some[k + 1][0] if k + 1 < len(some) else 0) for k, (v, _) in enumerate(some)]
+                rows += [x for _, x in some]
+        return *np.array(table, np.int64).reshape(-1, 4).T, rows
 
     def search(self, query: np.ndarray, k: int, banned: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Rows and exact scores of every member that can be among the k best (ties at the edge included)."""
-        n, dims = self.vectors.shape
+        """Rows and exact scores of every member that can be among the k best (ties at the edge included). Segments are added
+        ``ROUND`` at a time; whether the search may stop is asked between rounds."""
+        n = len(self.vectors)
         q = query.astype(np.int64)
-        weight, back = np.abs(q), q < 0
+        weight = np.abs(q)
         gain = weight * self.step  # worth of one level
         slack = int((weight * (self.step - 1)).sum())  # what coarse levels may hide in total
-        plan = sorted(((int(gain[d]) * level, d, level, rows) for d in range(dims) if weight[d] for level, rows in self.sides[int(back[d])][d]), key=lambda x: -x[0])
-        sure = np.zeros(n, np.int64)
-        top = np.array([(self.sides[int(back[d])][d][0][0] * int(gain[d])) if weight[d] and self.sides[int(back[d])][d] else 0 for d in range(dims)])
-        left = int(top.sum())  # what unseen segments may still add
-        heads = {d: [int(gain[d]) * x[0] for x in self.sides[int(back[d])][d]] + [0] for d in range(dims) if weight[d]}
-        seen = dict.fromkeys(heads, 0)
-        open_rows = n - len(banned)
-        for at, (worth, d, _, rows) in enumerate(plan):
-            sure[rows] += worth
-            seen[d] += 1
-            left += heads[d][seen[d]] - heads[d][seen[d] - 1]
-            if at % 48 == 47 and open_rows > k:
+        mine = np.flatnonzero((self.side == (q < 0)[self.dim]) & (weight[self.dim] > 0))
+        mine = mine[np.argsort(-gain[self.dim[mine]] * self.level[mine], kind="stable")]
+        worth = gain[self.dim[mine]] * self.level[mine]
+        drops = gain[self.dim[mine]] * (self.level[mine] - self.below[mine])
+        left = int(drops.sum())  # what unseen segments may still add
+        exact = left < 2**52  # sums in doubles are whole numbers
+        sure, open_rows = np.zeros(n, np.float64 if exact else np.int64), n - len(banned)
+        for at in range(0, len(mine), ROUND):
+            some = mine[at : at + ROUND]
+            parts = [self.rows[s] for s in some.tolist()]
+            if exact:
+                sure += np.bincount(np.concatenate(parts), weights=np.repeat(worth[at : at + ROUND], [len(x) for x in parts]), minlength=n)
+            else:
+                for rows, w in zip(parts, worth[at : at + ROUND], strict=True):
+                    sure[rows] += w
+            left -= int(drops[at : at + ROUND].sum())
+            # The k-th best is at most the best: while that does not exceed what is open, nothing needs to be ranked.
+            if len(some) == ROUND and open_rows > k and left + slack < sure.max():
                 sure[banned] = -1
                 kth = np.partition(sure, n - k)[n - k]
                 if left + slack < kth and (sure + left + slack >= kth).sum() <= max(4 * k, n // 32):
