@@ -10,7 +10,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.scratch import path as scratch_path  # noqa: F401
@@ -88,6 +88,19 @@ def cut_spans(text: Column, spans: Column) -> Column:
     return F.aggregate(spans, start, cut, lambda acc: F.concat(F.array_join(acc["parts"], ""), F.substring(text, acc["at"] + 1, F.length(text))))
 
 
+#: Rows that the JVM hands a Python worker at once.
+BATCH_ROWS = 1_000
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Lets the session hand at most ``BATCH_ROWS`` rows to a Python worker at once; a smaller setting stays. Each batch of
+    whole texts is held by the JVM outside its heap, and by the worker twice, whatever the size of the table."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def trimmed(run):
     """A task function whose worker gives its memory back when the task ends: workers live on between tasks, and what
     they keep counts against the executor."""
