@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 
 from actlift.functions.discretize import FeatureSpec
-from actlift.operators import tablesearch
+from actlift.operators import mine, report, tablesearch
 from actlift.operators.influence import InfluenceMatrix
 from actlift.operators.items import action_text, catalogue, item_text
 from actlift.operators.localsearch import Search
@@ -96,3 +96,13 @@ def test_more_cells_than_a_subtree_task_takes_are_not_mined_level_by_level(spark
     assert found.counting == "tables"
     assert sorted(map(tuple, found.patterns.collect())) == sorted(map(tuple, plain.patterns.collect()))
     assert found.total("generated") == plain.total("generated")
+
+
+def test_the_runs_of_a_sweep_send_their_cells_once(spark, monkeypatch):
+    r = random.Random(4)
+    rows = [(k, *[r.choice([0, 1, 2, 3, None]) for _ in range(M)], r.randint(0, R - 1)) for k in range(200)]
+    cases = spark.createDataFrame(rows, ", ".join(["case_id long", *(f"f{k} int" for k in range(M)), "u int"]))
+    sent, real = [], mine._words
+    monkeypatch.setattr(mine, "_words", lambda *a: sent.append(1) or real(*a))
+    assert report.sweep_k(cases, MATRIX, MineConfig(sigma1="0.02", sigma2="0.1", levels=R), (2, None)).count() == 2
+    assert len(sent) == 1
